@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, lm_scoring, packing, pii, quality_rules, token_files, toxicity
+from . import decontamination, lm_scoring, ngram_join, packing, pii, quality_rules, token_files, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -15,6 +15,10 @@ def op1_pii(spark, sf_dir):
     return pii.find(_table(spark, sf_dir, "documents"))
 
 
+def op2_ngram_join(spark, sf_dir):
+    return ngram_join.link(_table(spark, sf_dir, "documents"))
+
+
 def op3_decontamination(spark, sf_dir):
     return decontamination.contaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
@@ -42,7 +46,7 @@ def op10_quality_rules(spark, sf_dir):
 
 
 def queries():
-    return {f.__name__: f for f in (op1_pii, op3_decontamination, op4_lm_scoring, op5_packing, op7_toxicity, op8_token_files, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_pii, op2_ngram_join, op3_decontamination, op4_lm_scoring, op5_packing, op7_toxicity, op8_token_files, op10_quality_rules)}
 
 
 def oracle_sql():
