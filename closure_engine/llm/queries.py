@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, lm_scoring, ngram_join, packing, pii, quality_rules, token_files, toxicity
+from . import decontamination, fm_dedup, lm_scoring, ngram_join, packing, pii, quality_rules, suffix_dedup, token_files, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,6 +32,10 @@ def op5_packing(spark, sf_dir):
     return pieces.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "bucket")
 
 
+def op6_suffix_dedup(spark, sf_dir):
+    return suffix_dedup.remove_repeats(_table(spark, sf_dir, "documents"), with_text=False)
+
+
 def op7_toxicity(spark, sf_dir):
     docs = _table(spark, sf_dir, "documents")
     return toxicity.score(docs, toxicity.fit_chain(docs, toxicity.labelled(_table(spark, sf_dir, "labels"))))
@@ -41,12 +45,17 @@ def op8_token_files(spark, sf_dir):
     return token_files.round_trip(_table(spark, sf_dir, "documents"))
 
 
+def op9_fm_dedup(spark, sf_dir):
+    return fm_dedup.remove_earlier(_table(spark, sf_dir, "documents"), with_text=False)
+
+
 def op10_quality_rules(spark, sf_dir):
     return quality_rules.quality_verdicts(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
 def queries():
-    return {f.__name__: f for f in (op1_pii, op2_ngram_join, op3_decontamination, op4_lm_scoring, op5_packing, op7_toxicity, op8_token_files, op10_quality_rules)}
+    own = (op1_pii, op2_ngram_join, op3_decontamination, op4_lm_scoring, op5_packing, op6_suffix_dedup, op7_toxicity, op8_token_files, op9_fm_dedup, op10_quality_rules)
+    return {f.__name__: f for f in own}
 
 
 def oracle_sql():

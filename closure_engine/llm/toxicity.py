@@ -214,3 +214,19 @@ def score(docs: DataFrame, chain: Chain, id_col: str = "doc_id", text_col: str =
 def labelled(labels: DataFrame) -> DataFrame:
     """The chain's labels from the columns quality and toxic (1: good, 1: toxic)."""
     return labels.select("doc_id", (1 - F.col("quality")).alias("low_quality"), F.col("toxic"))
+
+
+def accepted(docs: DataFrame, chain: Chain, text_col: str = "text") -> DataFrame:
+    """The rows of `docs` that the chain does not reject, with all their columns."""
+    shared = docs.sparkSession.sparkContext.broadcast(chain)
+
+    def work(batches):
+        own = shared.value
+        for b in batches:
+            keep = np.ones(b.num_rows, bool)
+            for block in blocks(column(b, text_col)):
+                if own.models:
+                    keep[block.lo : block.hi] = own.predict(features(block, own.bits))[:, -1] < own.threshold
+            yield b.filter(pa.array(keep))
+
+    return docs.mapInArrow(work, docs.schema)
