@@ -224,7 +224,7 @@ def _meet(sent: DataFrame, spec: Spec, count: int) -> DataFrame:
         if (contents > MANY).any():
             yield _rows(MANY_KEYS, [(0, mix(key[start][contents > MANY]).tobytes())])
 
-    return sent.repartition(count, "r").mapInArrow(work, _SCHEMA)
+    return sent.repartitionById(count, F.col("r")).mapInArrow(work, _SCHEMA)
 
 
 def asked(key: np.ndarray, content: np.ndarray) -> np.ndarray:
@@ -367,7 +367,7 @@ def _search(sent: DataFrame, spec: Spec, count: int, find: Callable) -> DataFram
             yield from _marks(uid[own][which], lo[own][which] + a, lo[own][which] + z, count)
             k = end
 
-    return sent.repartition(count, "r").mapInArrow(work, _SCHEMA)
+    return sent.repartitionById(count, F.col("r")).mapInArrow(work, _SCHEMA)
 
 
 def named(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -413,4 +413,4 @@ def applied(docs: DataFrame, marks: DataFrame, result: Callable, schema: str) ->
 
                 yield result(block, b.column(3).slice(block.lo, block.hi - block.lo), marked)
 
-    return both.repartition(count, "r").sortWithinPartitions("kind").select("kind", "r", "blob", "_id", "_uid", "_text").mapInArrow(work, schema)
+    return both.repartitionById(count, F.col("r")).sortWithinPartitions("kind").select("kind", "r", "blob", "_id", "_uid", "_text").mapInArrow(work, schema)

@@ -116,7 +116,7 @@ def _packed(docs: DataFrame, targets: np.ndarray, keys, key_bytes: int, floor: s
                 yield pa.RecordBatch.from_arrays([pa.array(key[own]), pa.array(count[own, 0].copy()), pa.array(count[own, 1].copy())], ["key", "background", "trusted"])
 
     source = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").alias("_text"))
-    return source.mapInArrow(count, "r int, blob binary").repartition(ranges, "r").mapInArrow(add_up, "key long, background long, trusted long").where(floor)
+    return source.mapInArrow(count, "r int, blob binary").repartitionById(ranges, F.col("r")).mapInArrow(add_up, "key long, background long, trusted long").where(floor)
 
 
 def _most(counts: DataFrame, bound: int) -> tuple[np.ndarray, np.ndarray]:
