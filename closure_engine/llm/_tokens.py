@@ -14,32 +14,78 @@ from itertools import repeat
 
 import numpy as np
 
-#: Characters beyond ASCII white space that the tokenizers' own patterns may treat as white space.
-_ODD_SPACE = re.compile("[\x1c-\x1f\x85\xa0 ᠎ -‏    ⁠　﻿]")
-_PIECES = {
-    "spaced": re.compile(r" ?[^ \t\n\r\x0b\x0c]+|[ \t\n\r\x0b\x0c]+(?![^ \t\n\r\x0b\x0c])|[ \t\n\r\x0b\x0c]+").findall,  # a space goes with the word behind it
-    "dropped": str.split,  # white space has no ids
-}
-CACHE_PIECES = 500_000
+from ._text import _LOWER, Block, byte_codes, rolling, words
+
+#: Characters beyond ASCII white space that the tokenizers' own patterns may treat
+#: as white space, in UTF-8.
+_ODD_SPACE = re.compile(rb"[\x1c-\x1f]|\xc2[\x85\xa0]|\xe1\x9a\x80|\xe1\xa0\x8e|\xe2\x80[\x80-\x8f\xa8\xa9\xaf]|\xe2\x81[\x9f\xa0]|\xe3\x80\x80|\xef\xbb\xbf")
+_LEADS = np.zeros(256, bool)
+_LEADS[[0x1C, 0x1D, 0x1E, 0x1F, 0xC2, 0xE1, 0xE2, 0xE3, 0xEF]] = True
+_STOP = np.zeros(256, bool)
+_STOP[list(b".,;:!?")] = True
+_PLAIN = np.zeros(256, bool)
+_PLAIN[[b for b in range(128) if chr(b).isalnum()]] = True
+CACHE_PIECES = 700_000
 #: Longer pieces are not kept.
-CACHE_CHARS = 64
+CACHE_BYTES = 64
+
+
+def pieces(block: Block, spaced: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, start, stop) of a block's pieces in order: its words, with one space before them
+    where `spaced`; then what else there is of white space, the last character apart unless it
+    is a space or the text's end. Rows with other white space are one piece. One stop behind an
+    ASCII letter or digit is a piece of its own, as it is for both patterns."""
+    w = words(block)
+    row, start, stop = w.row, w.start, w.end
+    if spaced:
+        lead = (start > block.off[row]) & (block.data[np.maximum(start - 1, 0)] == 0x20)
+        # gaps: before each word from the one before it (or the row's start), and at each row's end
+        opens = np.ones(len(row), bool)
+        opens[1:] = row[1:] != row[:-1]
+        before = np.where(opens, block.off[row], np.roll(stop, 1)) if len(row) else start
+        size = start - before - lead
+        last = block.off[:-1].copy()
+        full = np.diff(w.first) > 0
+        last[full] = stop[w.first[1:][full] - 1]
+        tail = np.flatnonzero(block.off[1:] > last)
+        split = (size > 1) & ~lead
+        a, b, c = np.flatnonzero(lead & (size > 0)), np.flatnonzero(split), np.flatnonzero((size > 0) & ~lead)
+        row = np.concatenate([row, row[a], row[b], row[c], tail])
+        start, stop = (
+            np.concatenate([start - lead, before[a], before[b], start[c] - 1, last[tail]]),
+            np.concatenate([stop, (start - 1)[a], (start - 1)[b], start[c], block.off[1:][tail]]),
+        )
+        order = np.argsort(start, kind="stable")
+        row, start, stop = row[order], start[order], stop[order]
+    if _LEADS[block.data].any():
+        odd = np.array([_ODD_SPACE.search(block.text(i)) is not None for i in range(len(block.off) - 1)], bool)
+        if odd.any():
+            keep, whole = ~odd[row], np.flatnonzero(odd)
+            row, start, stop = np.concatenate([row[keep], whole]), np.concatenate([start[keep], block.off[whole]]), np.concatenate([stop[keep], block.off[whole + 1]])
+            order = np.argsort(row, kind="stable")
+            row, start, stop = row[order], start[order], stop[order]
+    stops = (stop - start > 1) & _STOP[block.data[np.maximum(stop - 1, 0)]] & _PLAIN[block.data[np.maximum(stop - 2, 0)]] if len(row) else np.zeros(0, bool)
+    at = np.repeat(np.arange(len(row)), 1 + stops)
+    second = np.zeros(len(at), bool)
+    second[np.cumsum(1 + stops)[stops] - 1] = True
+    return row[at], np.where(second, stop[at] - 1, start[at]), np.where(stops[at] & ~second, stop[at] - 1, stop[at])
 
 
 class Encoder:
-    """ids(texts) gives an int32 array of all ids and the number of ids of each text."""
+    """ids(block) gives an int32 array of all ids of a block and the number of ids of each row."""
 
     def __init__(self, path: str, kind: str, cache: int = CACHE_PIECES):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel units
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.split, self.most = Tokenizer.from_file(path), _PIECES[kind], cache
+        self.tokenizer, self.spaced, self.most = Tokenizer.from_file(path), kind == "spaced", cache
         self.tokenizer.encode_special_tokens = True
-        self.joint, self.glue = ("\n", "\n") if kind == "spaced" else ("\x01", " \x01 ")
+        self.joint, self.glue = ("\n", "\n") if self.spaced else ("\x01", " \x01 ")
         (self.glue_id,) = self.tokenizer.encode(self.glue, add_special_tokens=False).ids
         self.clear()
 
     def clear(self) -> None:
-        self.at: dict[str, int] = {}
+        self.at: dict[int, int] = {}  # by hash of the piece
         self.start, self.size = np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int64)
         self.ids_, self.used = np.zeros(1 << 14, np.int32), 0
         self.known = 0
@@ -49,7 +95,7 @@ class Encoder:
         a separator that has one id; those in which it could hide go alone."""
         sizes, runs = np.zeros(len(pieces), np.int64), []
         joint = self.joint
-        plain = [i for i, p in enumerate(pieces) if joint not in p and len(p) <= CACHE_CHARS and p[-1:] > " "]
+        plain = [i for i, p in enumerate(pieces) if joint not in p and len(p) <= CACHE_BYTES and p[-1:] > " "]
         alone = [] if len(plain) == len(pieces) else sorted(set(range(len(pieces))) - set(plain))
         step = 256
         texts = [self.glue + self.glue.join([pieces[i] for i in plain[k : k + step]]) + self.glue for k in range(0, len(plain), step)]
@@ -79,7 +125,7 @@ class Encoder:
         out[~where] = [i for x in own for i in x]
         return out, sizes
 
-    def _add(self, pieces: list[str]) -> None:
+    def _add(self, hashes: list[int], pieces: list[str]) -> None:
         flat, sizes = self._encoded(pieces)
         n = self.known
         while n + len(pieces) > len(self.start):
@@ -90,35 +136,33 @@ class Encoder:
         self.start[n : n + len(pieces)] = self.used + np.cumsum(sizes) - sizes
         self.size[n : n + len(pieces)] = sizes
         self.used, self.known = self.used + len(flat), n + len(pieces)
-        self.at.update(zip(pieces, range(n, n + len(pieces)), strict=True))
-
-    def ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        pieces: list[str] = []
-        count = np.zeros(len(texts), np.int64)
-        for k, text in enumerate(texts):
-            if not text.isascii() and _ODD_SPACE.search(text) or text.isascii() and any(c in text for c in "\x1c\x1d\x1e\x1f"):
-                own = [text]
-            else:
-                own = self.split(text)
-            count[k] = len(own)
-            pieces += own
+        self.at.update(zip(hashes, range(n, n + len(pieces)), strict=True))
+
+    def ids(self, block: Block) -> tuple[np.ndarray, np.ndarray]:
+        if not self.spaced:  # this kind has no case
+            block = Block(block.lo, block.hi, _LOWER[block.data], block.off)
+        row, start, stop = pieces(block, self.spaced)
+        hashes, first, back = np.unique(rolling(byte_codes(block.data), start, stop), return_index=True, return_inverse=True)
         if self.known > self.most or self.used > 8 * self.most:
             self.clear()
-        index = np.fromiter(map(self.at.get, pieces, repeat(-1)), np.int64, len(pieces))
-        missing = np.flatnonzero(index < 0).tolist()
-        if missing:
-            new = [pieces[i] for i in missing]
-            self._add(list(dict.fromkeys(new)))
-            index[missing] = np.fromiter(map(self.at.__getitem__, new), np.int64, len(new))
+        names = hashes.tolist()
+        index = np.fromiter(map(self.at.get, names, repeat(-1)), np.int64, len(names))
+        missing = np.flatnonzero(index < 0)
+        if len(missing):
+            raw, long = block.data.tobytes(), []
+            new = [raw[a:z].decode() for a, z in zip(start[first[missing]].tolist(), stop[first[missing]].tolist(), strict=True)]
+            index[missing] = self.known + np.arange(len(missing))
+            own = hashes[missing].tolist()
+            self._add(own, new)
+            long = [h for h, p in zip(own, new, strict=True) if len(p) > CACHE_BYTES]
+            for h in long:  # would hold memory and hardly come again
+                del self.at[h]
+        index = index[back]
         size = self.size[index]
         total = np.concatenate([[0], np.cumsum(size)])
         out = self.ids_[np.arange(total[-1]) + np.repeat(self.start[index] - total[:-1], size)] if total[-1] else np.zeros(0, np.int32)
-        ends = np.concatenate([[0], np.cumsum(count)])
-        if missing:
-            for p in new:
-                if len(p) > CACHE_CHARS:  # would hold memory and hardly come again
-                    self.at.pop(p, None)
-        return out, total[ends[1:]] - total[ends[:-1]]
+        edge = np.searchsorted(row, np.arange(len(block.off)))
+        return out, total[edge[1:]] - total[edge[:-1]]
 
 
 _encoders: dict[tuple[str, str], Encoder] = {}

@@ -50,10 +50,9 @@ def pack(docs: DataFrame, tokenizer_path: str | None = None, kind: str = "droppe
     def work(batches):
         tok = encoder(path, kind)
         for b in batches:
-            texts = column(b, "_text")
-            for block in blocks(texts):
+            for block in blocks(column(b, "_text")):
                 n = block.hi - block.lo
-                ids, size = tok.ids(texts.slice(block.lo, n).to_pylist())
+                ids, size = tok.ids(block)
                 full = np.full(len(ids) + n, end, np.uint32)
                 ends = np.cumsum(size + 1) - 1
                 keep = np.ones(len(full), bool)

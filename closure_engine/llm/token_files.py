@@ -50,7 +50,7 @@ def _files(url: str):
 class Writer:
     """Writes one file; add(doc_id, ids) in ascending order, then close()."""
 
-    def __init__(self, url: str, wide: bool, level: int = 3):
+    def __init__(self, url: str, wide: bool, level: int = 1):
         import zstandard
 
         self.url, self.part = url, f"{url}.{os.urandom(8).hex()}.part"
@@ -65,7 +65,7 @@ class Writer:
     def add(self, doc_id: int | None, ids: np.ndarray) -> None:
         import xxhash
 
-        raw = ids.astype(self.kind).tobytes()
+        raw = ids.astype(self.kind, copy=False).tobytes()
         frame = self.pack(raw)
         self.out.write(frame)
         self.docs.append(-(1 << 63) if doc_id is None else doc_id)
@@ -83,7 +83,10 @@ class Reader:
     """Reads the tail of one file; then read(i) fetches and checks only frame i."""
 
     def __init__(self, url: str):
+        import zstandard
+
         fs, path = _files(url)
+        self.unpack = zstandard.ZstdDecompressor().decompress
         self.file = fs.open_input_file(path)
         size = self.file.size()
         n, flags, magic = struct.unpack("<IBI", self._at(size - 9, 9))
@@ -111,9 +114,8 @@ class Reader:
 
     def decode(self, i: int, frame: bytes) -> np.ndarray:
         import xxhash
-        import zstandard
 
-        raw = zstandard.ZstdDecompressor().decompress(frame, max_output_size=int(self.entries[i, 1]))
+        raw = self.unpack(frame, max_output_size=int(self.entries[i, 1]))
         if xxhash.xxh64_intdigest(raw) & 0xFFFFFFFF != self.entries[i, 2]:
             raise ValueError(f"frame {i} is damaged")
         return np.frombuffer(raw, self.kind)
@@ -140,14 +142,14 @@ def write_tokens(docs: DataFrame, folder: str, tokenizer_path: str | None = None
         wide = tok.tokenizer.get_vocab_size() > 65_536
         url = f"{folder}/tokens-{number:06d}.zst"
         for b in batches:
-            texts = column(b, "_text")
-            for block in blocks(texts):
+            for block in blocks(column(b, "_text")):
                 n = block.hi - block.lo
-                ids, size = tok.ids(texts.slice(block.lo, n).to_pylist())
+                ids, size = tok.ids(block)
                 at = np.concatenate([[0], np.cumsum(size)])
                 out = out or Writer(url, wide)
+                full = np.insert(ids, at[1:], end).astype(out.kind)
                 for i, doc in enumerate(b.column(0).slice(block.lo, n).to_pylist()):
-                    out.add(doc, np.append(ids[at[i] : at[i + 1]], end))
+                    out.add(doc, full[at[i] + i : at[i + 1] + i + 1])
                 docs_, total = docs_ + n, total + len(ids) + n
         if out:
             out.close()
