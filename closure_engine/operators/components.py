@@ -22,6 +22,12 @@ def _small(e: DataFrame) -> DataFrame:
     return moved.unionByName(least.select(F.col("m").alias("a"), F.col("w").alias("b"))).where("a <> b").distinct()
 
 
+def _stars(e: DataFrame) -> bool:
+    """Whether every larger end has one edge and is no smaller end: then groups are settled."""
+    ends = e.select(F.col("a").alias("u"), F.lit(0).alias("larger")).unionByName(e.select(F.col("b").alias("u"), F.lit(1).alias("larger")))
+    return ends.groupBy("u").agg(F.sum("larger").alias("n"), F.min("larger").alias("l"), F.max("larger").alias("m")).where("n > 1 or l <> m").isEmpty()
+
+
 def components(edges: DataFrame, keep: Callable[[DataFrame, str], DataFrame], most: int = 60) -> DataFrame:
     """`node`, `root` for every end of an edge (a, b): root is the least node of its group.
 
@@ -31,16 +37,10 @@ def components(edges: DataFrame, keep: Callable[[DataFrame, str], DataFrame], mo
     logarithm of the longest path. Hubs meet in partial aggregates and splittable joins only.
     """
     e = keep(edges.select("a", "b").where("a is not null and b is not null and a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
-    mark = lambda d: d.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.bit_xor(F.xxhash64("a", "b")), F.lit(0)).alias("x")).first()
-    was = mark(e)
     for _ in range(most):
-        if not was.n:
+        if _stars(e):
             break
         e = keep(_small(_large(e)), "stars")
-        now = mark(e)
-        if now == was:
-            break
-        was = now
     else:
         raise RuntimeError("the groups did not settle")
     return e.select(F.col("b").alias("node"), F.col("a").alias("root")).unionByName(e.select(F.col("a").alias("node"), F.col("a").alias("root")).distinct())
