@@ -34,7 +34,7 @@ BIGRAMS = 400_000
 #: Weight of the unigram in the bigram estimate, in counts.
 PRIOR = 8.0
 #: A task ships what it has summed when it holds so many different keys.
-HELD = 1 << 20
+HELD = 1 << 19
 
 
 class _Sums:
@@ -98,16 +98,17 @@ def _packed(docs: DataFrame, targets: np.ndarray, keys, key_bytes: int, floor: s
 
     def add_up(batches):
         sums, step = [], kind.itemsize + 8
-        held = 0
+        held, most = 0, 2 * HELD
         for b in batches:
             for raw in b.column(1).to_pylist():
                 n = len(raw) // step
                 key = np.frombuffer(raw, kind, n).astype(np.uint64)
                 sums.append((key, np.column_stack([np.frombuffer(raw, "<u4", n, n * (step - 8)), np.frombuffer(raw, "<u4", n, n * (step - 4))]).astype(np.int64)))
                 held += n
-                if held > 4 * HELD:
+                if held > most:
                     sums = [_merge(np.concatenate([k for k, _ in sums]), np.concatenate([c for _, c in sums]))]
                     held = len(sums[0][0])
+                    most = max(most, 2 * held)
         if sums:
             key, count = _merge(np.concatenate([k for k, _ in sums]), np.concatenate([c for _, c in sums]))
             key = key.astype(np.int64)

@@ -23,7 +23,7 @@ from ._text import blocks, column, words
 
 BITS = 20
 FOLDS = 5
-MAX_ROWS = 8_000
+MAX_ROWS = 6_000
 CHAIN = ("low_quality", "toxic")
 
 
@@ -187,7 +187,12 @@ def fit_chain(docs: DataFrame, labels: DataFrame, chain: tuple[str, ...] = CHAIN
     at, value = table.column("at").combine_chunks(), table.column("value").combine_chunks()
     x = Rows(at.flatten().to_numpy().astype(np.int64), value.flatten().to_numpy().astype(float), np.concatenate([[0], np.cumsum(at.value_lengths().to_numpy())]))
     y = np.array([known[i] for i in ids.tolist()], float)
-    return train(x, y, (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)).astype(np.int64) % FOLDS, chain, bits)
+    folds = (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)).astype(np.int64) % FOLDS
+    del table, at, value, known, first
+    out = train(x, y, folds, chain, bits)
+    del x, y
+    _give_back()
+    return out
 
 
 def score(docs: DataFrame, chain: Chain, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
@@ -211,6 +216,15 @@ def score(docs: DataFrame, chain: Chain, id_col: str = "doc_id", text_col: str =
     return source.mapInArrow(work, ", ".join(["doc_id long", *[f"{c} double" for c in names], "rejected boolean", *[f"`{c}` {types[c]}" for c in keep]]))
 
 
+def _give_back() -> None:
+    """Returns what training freed to the system, where the C library can."""
+    import ctypes
+    import sys
+
+    if sys.platform == "linux":
+        getattr(ctypes.CDLL(None), "malloc_trim", lambda _: 0)(0)
+
+
 def labelled(labels: DataFrame) -> DataFrame:
     """The chain's labels from the columns quality and toxic (1: good, 1: toxic)."""
     return labels.select("doc_id", (1 - F.col("quality")).alias("low_quality"), F.col("toxic"))
