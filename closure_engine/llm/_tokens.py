@@ -25,7 +25,7 @@ _STOP = np.zeros(256, bool)
 _STOP[list(b".,;:!?")] = True
 _PLAIN = np.zeros(256, bool)
 _PLAIN[[b for b in range(128) if chr(b).isalnum()]] = True
-CACHE_PIECES = 700_000
+CACHE_PIECES = 400_000
 #: Longer pieces are not kept.
 CACHE_BYTES = 64
 
