@@ -20,9 +20,11 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from ..plans.keep import kept, loop_settings
 
-MODES = ("parallel", "cyclic", "cells", "subdivided", "rehash", "central", "broadcast", "naive", "squaring")
+MODES = ("parallel", "cyclic", "cells", "subdivided", "rehash", "central", "broadcast", "naive", "squaring", "salted")
 #: Pairs up to which the broadcast mode sends a frontier to all executors.
 BROADCAST_PAIRS = 200_000
+#: Parts into which the salted mode divides the edges that enter a hub.
+SALTS = 8
 #: Frontiers after which the reached pairs are written as one frame again.
 COMPACT = 8
 
@@ -68,6 +70,22 @@ def _products(r: DataFrame, d: DataFrame, mode: str, n: int, small: bool, kind:
     return out(r, d.hint("shuffle_hash"))
 
 
+def _hubs(base: DataFrame, n: int) -> DataFrame:
+    """Heads that alone hold more edges than a mean bucket: fewer than n, so few enough to send around."""
+    mean = base.count() / n
+    return kept(base.groupBy(F.col("y").alias("hub")).agg(F.count(F.lit(1)).alias("k")).where(F.col("k") > mean).select("hub"))
+
+
+def _salted_products(light: DataFrame, heavy: DataFrame, hubs: DataFrame, d: DataFrame, n: int) -> DataFrame:
+    """Edges into hubs lie in SALTS parts each; the frontier rows of a hub go to all of its parts.
+    All other rows join where they are, as in the default mode."""
+    hub = F.broadcast(hubs)
+    rest = d.join(hub, F.col("dx") == F.col("hub"), "left_anti")
+    own = d.join(hub, F.col("dx") == F.col("hub"), "left_semi").select("dx", "dy", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))).alias("ds")).repartition(n, "dx", "ds")
+    met = heavy.join(own.hint("shuffle_hash"), (F.col("ry") == F.col("dx")) & (F.col("rs") == F.col("ds"))).select(F.col("rx").alias("zx"), F.col("dy").alias("zy"))
+    return _products(light, rest, "parallel", n, False, "").unionByName(met)
+
+
 def closure(e: DataFrame, n: int | None = None, mode: str = "parallel", hash_kind: str = "xxhash64", subdivide: int = 4, seed: Column | None = None, max_depth: int | None = None, with_distance: bool = False, until: Column | None = None) -> ClosureRun:
     """All pairs (x, y) with a path of one edge or more. `seed` filters the first frontier: on y
     it is exact, since heads never change. `until` ends the loop once a pair meets it."""
@@ -79,7 +97,13 @@ def closure(e: DataFrame, n: int | None = None, mode: str = "parallel", hash_kin
     run = ClosureRun(e)
     with loop_settings(spark):
         base = e.select("x", "y").distinct()
-        r = kept(base.select(F.col("x").alias("rx"), F.col("y").alias("ry")).repartition(n, "ry"))
+        rows = base.select(F.col("x").alias("rx"), F.col("y").alias("ry"))
+        if mode == "salted":
+            hubs = _hubs(base, n)
+            into = F.broadcast(hubs), F.col("ry") == F.col("hub")
+            heavy = kept(rows.join(*into, "left_semi").withColumn("rs", F.pmod(F.xxhash64("rx"), F.lit(SALTS))).repartition(n, "ry", "rs"))
+            rows = rows.join(*into, "left_anti")
+        r = kept(rows.repartition(n, "ry"))
         first = base if seed is None else base.where(seed)
         d = kept(first.select(F.col("x").alias("dx"), F.col("y").alias("dy"), F.lit(1).alias("h")).repartition(n, "dx"))
         done, recent, number = None, [d], 1
@@ -104,6 +128,8 @@ def closure(e: DataFrame, n: int | None = None, mode: str = "parallel", hash_kin
                 front = seen.select(F.col("cx").alias("dx"), F.col("cy").alias("dy"))
                 left = r if mode == "naive" else seen.select(F.col("cx").alias("rx"), F.col("cy").alias("ry"))
                 z = left.join(front, F.col("ry") == F.col("dx")).select(F.col("rx").alias("zx"), F.col("dy").alias("zy"))
+            elif mode == "salted":
+                z = _salted_products(r, heavy, hubs, d, n)
             else:
                 z = _products(r, d, mode, n, new <= BROADCAST_PAIRS, hash_kind)
             if mode != "rehash":
@@ -170,6 +196,15 @@ def extend_closure(c: DataFrame, new: DataFrame) -> DataFrame:
     return c.select("x", "y").unionByName(closure(kept(around)).pairs).distinct()
 
 
+def closure_diff(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Pairs of `a` that `b` lacks."""
+    return a.select("x", "y").subtract(b.select("x", "y"))
+
+
+def is_acyclic(c: DataFrame) -> bool:
+    return c.where("x = y").isEmpty()
+
+
 def cycle_nodes(c: DataFrame) -> DataFrame:
     return c.where("x = y").select(F.col("x").alias("node"))
 

@@ -64,6 +64,54 @@ def tree(df: DataFrame, node: str, arity: int) -> DataFrame:
     return edges_of(df.where(F.col(node) > 0).select(F.col(node).cast("bigint").alias("a"), F.floor(F.col(node) / arity).cast("bigint").alias("b")), "a", "b")
 
 
+def nearest(df: DataFrame, node: str, vector: str, block: int = 20_000) -> DataFrame:
+    """From each vector to the one most like it by cosine, to nine digits; ties go to the least node.
+    Exact: blocks of at most about `block` vectors meet each other block in one task, which returns one
+    candidate for each query. Null and all-zero vectors have no direction and take no part."""
+    rows = df.select(F.col(node).cast("bigint").alias("node"), F.col(vector).cast("array<double>").alias("v")).where("node is not null and v is not null and exists(v, a -> a <> 0)")
+    blocks = max(1, -(-rows.count() // block))
+    placed = rows.withColumn("own", F.pmod(F.xxhash64("node"), F.lit(blocks)))
+    asked = placed.withColumn("at", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))))
+
+    def best(key, queries, base):
+        import numpy as np
+        import pandas as pd
+
+        out = []
+        if len(queries) and len(base):
+            base = base.sort_values("node", kind="stable")
+            unit = lambda vs: (lambda m: m / np.linalg.norm(m, axis=1, keepdims=True))(np.stack(list(vs)))
+            names, matrix = base.node.to_numpy(), unit(base.v)
+            for i in range(0, len(queries), 500):
+                part = queries.iloc[i : i + 500]
+                like = np.round(unit(part.v) @ matrix.T, 9)
+                like[part.node.to_numpy()[:, None] == names[None, :]] = -2
+                j = like.argmax(axis=1)
+                out.append(pd.DataFrame({"a": part.node.to_numpy(), "b": names[j], "like": like[np.arange(len(j)), j]}))
+        found = pd.concat(out) if out else pd.DataFrame({"a": [], "b": [], "like": []})
+        return found[found.like > -2].astype({"a": "int64", "b": "int64", "like": "float64"})
+
+    pairs = placed.select(F.col("own").alias("at"), "node", "v").withColumn("own", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))))
+    found = asked.groupBy("own", "at").cogroup(pairs.groupBy("own", "at")).applyInPandas(best, "a bigint, b bigint, like double")
+    return edges_of(found.groupBy("a").agg(F.max_by("b", F.struct("like", -F.col("b"))).alias("b")), "a", "b")
+
+
+def path_edges(df: DataFrame, path: str) -> DataFrame:
+    """Between neighbours in each array of nodes."""
+    steps = df.where(F.size(path) > 1).select(F.explode(F.arrays_zip(F.expr(f"slice({path}, 1, size({path}) - 1)").alias("a"), F.expr(f"slice({path}, 2, size({path}) - 1)").alias("b"))).alias("s"))
+    return edges_of(steps, F.col("s.a"), F.col("s.b"))
+
+
+def url_edges(df: DataFrame, url: str) -> DataFrame:
+    """From each address to its folder, and so on up to its host."""
+    host = F.regexp_extract(url, r"^[a-z]+://([^/?#]+)", 1)
+    path = F.regexp_extract(url, r"^[a-z]+://[^/?#]+([^?#]*)", 1)
+    parts = F.filter(F.split(path, "/"), lambda p: p != "")
+    rows = df.where(host != "").select(F.concat(F.array(host), parts).alias("p"))
+    ups = F.transform(F.sequence(F.size("p"), F.lit(1)), lambda k: F.array_join(F.slice("p", 1, k), "/"))
+    return path_edges(rows.where(F.size("p") > 1).select(ups.alias("ups")), "ups")
+
+
 def encode(e: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Edges over 64-bit ids, and the dictionary (node, id)."""
     nodes = e.select(F.col("x").alias("node")).union(e.select("y")).distinct().withColumn("id", F.monotonically_increasing_id())

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, functions as F
 
 from .closure import bucket_of
@@ -41,3 +43,37 @@ def imbalance(e: DataFrame, c: DataFrame, n: int) -> DataFrame:
 
 def placement(c: DataFrame, n: int) -> DataFrame:
     return c.groupBy(bucket_of(F.col("x"), n).cast("long").alias("bucket")).agg(F.count(F.lit(1)).alias("pairs"))
+
+
+def _derivations(e: DataFrame, c: DataFrame) -> DataFrame:
+    """One row for each product of the loop: a frontier pair of some round meets an edge. `c` has hops."""
+    edges = e.select(F.col("x").alias("ex"), F.col("y").alias("ey"))
+    return c.select("x", F.col("hops").alias("round")).join(edges, F.col("x") == F.col("ey"))
+
+
+def derived(e: DataFrame, c: DataFrame) -> DataFrame:
+    """Products of each round, before repeats and known pairs leave."""
+    return _derivations(e, c).groupBy("round").agg(F.count(F.lit(1)).alias("products"))
+
+
+def messages(e: DataFrame, c: DataFrame, n: int) -> DataFrame:
+    """Products that each bucket sends to each other one, by round; own ones included."""
+    return _derivations(e, c).groupBy("round", bucket_of(F.col("ey"), n).cast("long").alias("src"), bucket_of(F.col("ex"), n).cast("long").alias("dst")).agg(F.count(F.lit(1)).alias("tuples"))
+
+
+def save_grid(e: DataFrame, table: str, n: int) -> None:
+    """A bucketed table: a loop over it needs no exchange of the stored relation."""
+    e.select("x", "y").write.bucketBy(n, "y").sortBy("y", "x").mode("overwrite").saveAsTable(table)
+
+
+def plan_buckets(pages: int, mem: int, f: float = 1.0, least: int = 1) -> int:
+    """The fewest buckets, `least` or more, at which a round reads the relation once within `mem` pages."""
+    from ..functions.cost import feasible_buckets
+
+    found = feasible_buckets(pages, mem, f)
+    if found is None:
+        raise ValueError("no number of buckets fits the memory")
+    n = max(least, math.ceil(found[0]), 1)
+    if n > found[1]:
+        raise ValueError("no number of buckets fits the memory")
+    return n

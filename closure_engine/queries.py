@@ -6,13 +6,20 @@ from pyspark.sql import functions as F
 
 from .functions import cost
 from .operators import closure as C, grid
+from .operators.baselines import recursive_sql_closure, warshall_closure
 from .operators.components import components
-from .operators.edges import symmetric
+from .operators.edges import encode, reflexive, symmetric
+from .operators.relational import RELATIONAL
+from .operators.weighted import min_cost_closure, witness_closure
 from .plans.keep import kept, written
+from .sources.tables import load
 from .sources.workloads import SQL, WORKLOADS
+from .streaming import windows
 
 N = 4
 MODES_ON = ("nation_trade", "turn_chain")
+#: Workloads with text nodes, whose uniformity is measured on the length of the node.
+TEXT_NODES = ("containment", "page_folders")
 
 
 def _closure_sql(e: str, last: str = "SELECT x, y FROM c") -> str:
@@ -24,6 +31,22 @@ def _hops_sql(e: str, last: str, seed: str = "true") -> str:
     return f"WITH RECURSIVE e AS ({e}), c(x, y, h) AS (SELECT x, y, CAST(1 AS BIGINT) FROM e WHERE {seed} UNION SELECT e.x, c.y, h + 1 FROM e JOIN c ON e.y = c.x WHERE h < 40), m AS (SELECT x, y, min(h) AS hops FROM c GROUP BY x, y) {last}"
 
 
+def _decoded(e):
+    """The closure over 64-bit ids, with the nodes put back."""
+    ids, names = encode(e)
+    c = C.closure(kept(ids), N).pairs
+    at = lambda p: names.select(F.col("id").alias(f"i{p}"), F.col("node").alias(f"n{p}"))
+    return c.join(at("x"), F.col("x") == F.col("ix")).join(at("y"), F.col("y") == F.col("iy")).select(F.col("nx").alias("x"), F.col("ny").alias("y"))
+
+
+def _costed(e):
+    return e.withColumn("w", 1 + F.pmod(F.col("x") + F.col("y"), F.lit(10)))
+
+
+def _starts(df):
+    return df.withColumn("start", F.date_format("start", "yyyy-MM-dd HH:mm"))
+
+
 def queries():
     out = {}
 
@@ -45,6 +68,8 @@ def queries():
         add(f"rounds_{w}", lambda s, d, b=build: C.closure(kept(b(s, d)), N).rounds_frame())
         add(f"imbalance_{w}", lambda s, d, b=build: (lambda e: grid.imbalance(e, C.closure(e, N).pairs, 8))(kept(b(s, d))))
         add(f"placement_{w}", lambda s, d, b=build: grid.placement(C.closure(kept(b(s, d)), N).pairs, 8))
+        add(f"derived_{w}", lambda s, d, b=build: (lambda e: grid.derived(e, C.closure(e, N, with_distance=True).pairs))(kept(b(s, d))))
+        add(f"messages_{w}", lambda s, d, b=build: (lambda e: grid.messages(e, C.closure(e, N, with_distance=True).pairs, 8))(kept(b(s, d))))
         add(f"grid_cells_{w}", lambda s, d, b=build: grid.cells(b(s, d), 8))
         add(f"reach_to_{w}", lambda s, d, b=build: C.reach_to(kept(b(s, d)), [4, 8, 40, 1003, 2004]))
         add(f"reach_from_{w}", lambda s, d, b=build: C.reach_from(kept(b(s, d)), [4, 8, 40, 1003, 2004]))
@@ -57,6 +82,21 @@ def queries():
     add("roots_part_tree4", lambda s, d: C.roots(WORKLOADS["part_tree4"](s, d)))
     add("leaves_part_tree4", lambda s, d: C.leaves(WORKLOADS["part_tree4"](s, d)))
     add("extend_turn_chain", lambda s, d: (lambda e: C.extend_closure(C.closure(kept(e.where("x % 2 = 0")), N).pairs, e.where("x % 2 = 1")))(kept(WORKLOADS["turn_chain"](s, d))))
+    for w in ("nation_trade", "turn_chain", "part_tree4"):
+        build = WORKLOADS[w]
+        add(f"min_cost_{w}", lambda s, d, b=build: min_cost_closure(_costed(b(s, d)), n=N))
+        add(f"witness_{w}", lambda s, d, b=build: witness_closure(b(s, d), N).withColumn("path", F.array_join("path", ">")))
+    add("closure_containment_salted", lambda s, d: C.closure(kept(WORKLOADS["containment"](s, d)), N, "salted").pairs)
+    add("closure_containment_encoded", lambda s, d: _decoded(kept(WORKLOADS["containment"](s, d))))
+    add("closure_nation_trade_warshall", lambda s, d: warshall_closure(WORKLOADS["nation_trade"](s, d)))
+    add("closure_turn_chain_recursive_sql", lambda s, d: recursive_sql_closure(kept(WORKLOADS["turn_chain"](s, d))))
+    add("reflexive_nation_trade", lambda s, d: reflexive(C.closure(kept(WORKLOADS["nation_trade"](s, d)), N).pairs, load(s, d, "nation").select(F.col("n_nationkey").cast("bigint"))))
+    add("diff_part_follow_49", lambda s, d: (lambda e: C.closure_diff(C.closure(e, N).pairs, e))(kept(WORKLOADS["part_follow_49"](s, d))))
+    add("windows_tumbling", lambda s, d: _starts(windows.tumbling(load(s, d, "events"), "ts", "1 hour", "event_type")))
+    add("windows_sliding", lambda s, d: _starts(windows.sliding(load(s, d, "events"), "ts", "2 hours", "1 hour")))
+    add("windows_sessions", lambda s, d: windows.sessions(load(s, d, "events"), "ts", "6 hours", "user_id").select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "user_id", "n"))
+    for name, (run, _) in RELATIONAL.items():
+        add(f"rel_{name}", run)
     add("cost_depth", lambda s, d: cost.sweep(s, [1, 10, 100, 1000, 10000]).select("p", "d", "grid"))
     add("cost_nodes", lambda s, d: cost.sweep(s, [100]))
     add("memory_conditions", lambda s, d: cost.memory(s, [100, 10_000, 1_000_000], [10, 100, 2000, 200_000], [4, 64, 1000], [1.0, 1.5], [4, 64]))
@@ -71,7 +111,7 @@ def oracle_sql():
     for w, e in SQL.items():
         out[f"edges_{w}"] = e
         out[f"closure_{w}"] = _closure_sql(e)
-        of = "length(x)" if w == "containment" else "x"
+        of = "length(x)" if w in TEXT_NODES else "x"
         out[f"uniformity_{w}"] = f"WITH e AS ({e}), b AS (SELECT n, {of} % n AS b, count(*) AS c FROM e, (VALUES (CAST(2 AS BIGINT)), (8), (16)) t(n) GROUP BY n, b) SELECT n, max(c) * n / sum(c) AS f_ratio FROM b GROUP BY n"
     for w in MODES_ON:
         for mode in (*C.MODES[1:], "merge"):
@@ -82,6 +122,8 @@ def oracle_sql():
         out[f"rounds_{w}"] = _hops_sql(e, "SELECT hops AS round, count(*) AS new_pairs FROM m GROUP BY hops")
         out[f"within3_{w}"] = _hops_sql(e, "SELECT x, y FROM m WHERE hops <= 3")
         out[f"imbalance_{w}"] = _closure_sql(e, "SELECT c.x % 8 AS bucket, CAST(sum(k) AS BIGINT) AS products FROM c JOIN (SELECT y AS t, count(*) AS k FROM e GROUP BY y) ON c.x = t GROUP BY c.x % 8")
+        out[f"derived_{w}"] = _hops_sql(e, "SELECT hops AS round, count(*) AS products FROM m JOIN e ON e.y = m.x GROUP BY hops")
+        out[f"messages_{w}"] = _hops_sql(e, "SELECT hops AS round, e.y % 8 AS src, e.x % 8 AS dst, count(*) AS tuples FROM m JOIN e ON e.y = m.x GROUP BY 1, 2, 3")
         out[f"placement_{w}"] = _closure_sql(e, "SELECT x % 8 AS bucket, count(*) AS pairs FROM c GROUP BY x % 8")
         out[f"grid_cells_{w}"] = f"WITH e AS ({e}) SELECT CAST(x % 8 AS INTEGER) AS bx, CAST(y % 8 AS INTEGER) AS \"by\", count(*) AS cnt FROM e GROUP BY 1, 2"
         out[f"reach_to_{w}"] = _closure_sql(e, "SELECT x, y FROM c WHERE y IN (4, 8, 40, 1003, 2004)")
@@ -94,6 +136,20 @@ def oracle_sql():
     out["roots_part_tree4"] = f"WITH e AS ({SQL['part_tree4']}) SELECT x AS node FROM e EXCEPT SELECT y FROM e"
     out["leaves_part_tree4"] = f"WITH e AS ({SQL['part_tree4']}) SELECT y AS node FROM e EXCEPT SELECT x FROM e"
     out["extend_turn_chain"] = _closure_sql(SQL["turn_chain"])
+    for w in ("nation_trade", "turn_chain", "part_tree4"):
+        e = SQL[w]
+        out[f"min_cost_{w}"] = f"WITH RECURSIVE e AS (SELECT x, y, 1 + (x + y) % 10 AS w FROM ({e})), c(x, y, w) AS (SELECT x, y, w FROM e UNION SELECT e.x, c.y, e.w + c.w FROM e JOIN c ON e.y = c.x WHERE e.w + c.w <= 250) SELECT x, y, min(w) AS cost FROM c GROUP BY x, y"
+        out[f"witness_{w}"] = _hops_sql(e, "SELECT x, y, CAST(len(p) - 1 AS BIGINT) AS hops, array_to_string(p, '>') AS path FROM (SELECT x, y, min(p) AS p FROM w GROUP BY x, y)").replace(", m AS (", ", m AS MATERIALIZED (").replace(" SELECT x, y, CAST(len", ", w(x, y, p) AS (SELECT x, y, [x, y] FROM e UNION SELECT e.x, w.y, list_prepend(e.x, w.p) FROM e JOIN w ON e.y = w.x JOIN m ON m.x = e.x AND m.y = w.y AND m.hops = len(w.p)) SELECT x, y, CAST(len")
+    out["closure_containment_salted"] = out["closure_containment_encoded"] = _closure_sql(SQL["containment"])
+    out["closure_nation_trade_warshall"], out["closure_turn_chain_recursive_sql"] = _closure_sql(SQL["nation_trade"]), _closure_sql(SQL["turn_chain"])
+    out["reflexive_nation_trade"] = _closure_sql(SQL["nation_trade"], "SELECT x, y FROM c UNION SELECT n_nationkey, n_nationkey FROM nation")
+    out["diff_part_follow_49"] = _closure_sql(SQL["part_follow_49"], "SELECT x, y FROM c EXCEPT SELECT x, y FROM e")
+    out["windows_tumbling"] = "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2"
+    out["windows_sliding"] = "SELECT strftime(date_trunc('hour', ts) - to_hours(k), '%Y-%m-%d %H:%M') AS start, count(*) AS n FROM events, range(2) t(k) GROUP BY 1"
+    out["windows_sessions"] = """SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, user_id, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s
+ FROM (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s"""
+    for name, (_, text) in RELATIONAL.items():
+        out[f"rel_{name}"] = text
     model = """WITH q AS (SELECT 1000000.0::DOUBLE AS r, 2000000.0::DOUBLE AS m, 0.001::DOUBLE AS msg, 0.000005::DOUBLE AS trf, 0.0002::DOUBLE AS t),
  g AS (SELECT CAST(pow(2, i) AS BIGINT) AS p, CAST(i AS DOUBLE) AS l, CAST(d AS BIGINT) AS d FROM range(11) s(i), (VALUES {depths}) v(d))"""
     grid_ = "m * trf / p + p * d * msg + m * t / p"

@@ -21,6 +21,14 @@ def read_edges(spark: SparkSession, path: str, fmt: str, kind: str = "bigint") -
     return spark.read.schema(f"x {kind}, y {kind}").format(fmt).load(path)
 
 
+def read_edges_jdbc(spark: SparkSession, url: str, table: str, src: str, dst: str, bounds: tuple[int, int] | None = None, parts: int = 8, **properties: str) -> DataFrame:
+    """Two columns of a database table; with `bounds` of the first one, in `parts` reads at once."""
+    name = f"(SELECT {src} AS x, {dst} AS y FROM {table}) t"
+    if bounds is None:
+        return spark.read.jdbc(url, name, properties=properties)
+    return spark.read.jdbc(url, name, column="x", lowerBound=bounds[0], upperBound=bounds[1], numPartitions=parts, properties=properties)
+
+
 def write_closure(c: DataFrame, path: str, n: int = 0) -> None:
     """Parquet as it is distributed; with n, in n folders by the bucket of the tail."""
     if n:

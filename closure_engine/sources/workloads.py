@@ -65,12 +65,24 @@ def part_cylinder(spark: SparkSession, d: str) -> DataFrame:
     return E.edges_of(rows, F.col("k"), ((F.floor(F.col("k") / w) + 1) * w + (F.col("k") % w + F.col("j")) % w).cast("bigint"))
 
 
+def nearest_vec(spark: SparkSession, d: str) -> DataFrame:
+    return E.nearest(load(spark, d, "embeddings"), "vec_id", "embedding")
+
+
+def page_folders(spark: SparkSession, d: str) -> DataFrame:
+    return E.url_edges(load(spark, d, "pages"), "url")
+
+
 WORKLOADS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "order_chain": order_chain,
     "turn_chain": turn_chain,
     "session_chain": session_chain,
     "nation_trade": nation_trade,
     "part_follow_49": part_follow(49),
+    "part_follow_48": part_follow(48),
+    "part_follow_46": part_follow(46),
+    "nearest_vec": nearest_vec,
+    "page_folders": page_folders,
     "doc_copies": doc_copies,
     "containment": containment,
     "part_tree4": part_tree4,
@@ -86,6 +98,12 @@ SQL: dict[str, str] = {
     "session_chain": "SELECT DISTINCT x, y FROM (SELECT event_id AS x, ts, lead(event_id) OVER w AS y, lead(ts) OVER w AS u FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE u <= ts + INTERVAL 6 HOUR",
     "nation_trade": "SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS x, CAST(c_nationkey AS BIGINT) AS y FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey WHERE l_quantity >= 50 AND l_returnflag = 'R'",
     "part_follow_49": _FOLLOW.format(least=49),
+    "part_follow_48": _FOLLOW.format(least=48),
+    "part_follow_46": _FOLLOW.format(least=46),
+    "nearest_vec": """SELECT x, y FROM (SELECT a.vec_id AS x, b.vec_id AS y, row_number() OVER (PARTITION BY a.vec_id
+ ORDER BY round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) DESC, b.vec_id) AS k FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) WHERE k = 1""",
+    "page_folders": """SELECT DISTINCT list_aggregate(p[1:k], 'string_agg', '/') AS x, list_aggregate(p[1:k - 1], 'string_agg', '/') AS y FROM (SELECT p, unnest(range(2, len(p) + 1)) AS k FROM (
+ SELECT list_concat([regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)], list_filter(string_split(regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1), '/'), lambda s: s <> '')) AS p FROM pages WHERE regexp_matches(url, '^[a-z]+://[^/?#]')))""",
     "doc_copies": "SELECT DISTINCT a.doc_id AS x, b.doc_id AS y FROM documents a JOIN documents b ON a.text = b.text AND a.doc_id <> b.doc_id",
     "containment": "SELECT 'N' || n_nationkey AS x, 'R' || n_regionkey AS y FROM nation UNION SELECT 'C' || c_custkey, 'N' || c_nationkey FROM customer UNION SELECT 'O' || o_orderkey, 'C' || o_custkey FROM orders",
     "part_tree4": "SELECT DISTINCT p_partkey AS x, p_partkey // 4 AS y FROM part WHERE p_partkey > 0",

@@ -118,3 +118,19 @@ def test_entry_names():
     import __spark_entry__ as m
 
     assert set(m.oracle_sql()) <= set(m.queries())
+
+
+def test_more_stream_operators(spark, tmp_path):
+    from closure_engine.streaming import windows
+
+    rows = [(k % 3, f"2024-01-01 0{k // 2}:{30 * (k % 2):02d}:00", k) for k in range(12)] + [(None, "2024-01-01 00:00:00", 99), (1, None, 98)]
+    t = spark.createDataFrame(rows, "k bigint, ts string, v bigint").withColumn("ts", F.to_timestamp("ts"))
+    assert sorted(r.n for r in windows.tumbling(t, "ts", "2 hours").collect()) == [4, 4, 5]
+    assert sum(r.n for r in windows.sliding(t, "ts", "2 hours", "1 hour").collect()) == 26
+    assert len(windows.sessions(t.where("k is not null"), "ts", "1 hour", "k").collect()) == 12
+    for part in (t.where("v < 6"), t.where("v >= 6")):
+        part.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(t.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    q = windows.next_edges_stream(stream, "k", "ts", "v", 2 * 3600, "1 day").writeStream.format("memory").queryName("following").outputMode("append").option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert pairs(spark.table("following")) == [(k, k + 3) for k in range(9)]
