@@ -114,9 +114,9 @@ _SCHEMA = "kind int, r int, blob binary"
 
 
 def _marks(uid: np.ndarray, start: np.ndarray, stop: np.ndarray, count: int) -> Iterator[pa.RecordBatch]:
-    """Marks packed by document range."""
+    """Marks packed by document range: of the signed hash, as `applied` deals the texts."""
     if len(uid):
-        part = (uid % _U(count)).astype(np.int64)
+        part = uid.view(np.int64) % np.int64(count)
         order = np.lexsort((start, uid, part))
         uid, start, stop, part = uid[order], start[order], stop[order], part[order]
         at = np.searchsorted(part, np.arange(count + 1))

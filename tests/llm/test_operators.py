@@ -247,6 +247,18 @@ def test_pieces_of_hot_keys(docs, rows, monkeypatch, many):
         assert all((g.n_words, g.n_removed, g.kept) == (len(w), sum(gone), kept) for g in got[r[0]])
 
 
+@pytest.mark.parametrize("count", [3, 7])
+def test_ranges_of_any_number(spark, docs, rows, count):
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", str(count))
+    try:
+        test_suffix_dedup(docs, rows, docs.limit(0))
+        with pytest.MonkeyPatch.context() as patch:
+            test_pieces_of_hot_keys(docs, rows, patch, 48)
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
 def test_fm_index(empty):
     rng = random.Random(8)
     text, size = np.array([rng.randrange(4) for _ in range(200)], np.uint64), np.array([120, 80])
