@@ -1,11 +1,10 @@
-"""Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment (operator 3).
+"""Benchmark decontamination: n-gram seeds, then Smith-Waterman alignment (operator 3).
 
 The test items are few beside the corpus: they are taken in blocks of at most `block_words`
-words, each of which is sent to the executors and met by every document. Two passes over the
-documents serve a block: the first counts in how many documents each of the items' n-grams
-occurs; the second looks for the rare ones, the seeds, and aligns the words around them with
-the item. Of every `stretch` consecutive n-grams of an item the rarest is a seed even where
-all are common, so that an item that leaked into many documents is still found.
+words, each of which is sent to the executors and met by every document in one pass. Every
+n-gram of an item is a seed, however many documents hold it, so an edited copy of an item that
+leaked often is found too. The words around a seed are aligned with the item unless too few of
+them occur in it: an alignment has at most as many equal words, so none is lost by that.
 
 An alignment gives `MATCH` for an equal word and takes `MISS` for another word or a gap; its
 score over that of the whole item is the similarity. Words are runs of letters and digits,
@@ -28,12 +27,9 @@ from pyspark.sql import DataFrame, functions as F
 from ._text import Block, blocks, column, grams, words
 
 SEED_WORDS = 4
-STRETCH = 3
 MATCH, MISS = 2, 1
 THRESHOLD = 0.45
 BLOCK_WORDS = 1_000_000
-#: n-grams found in at most this share of the documents are seeds wherever they stand.
-RARE = 1e-4
 _FILTER_BITS = 21
 
 
@@ -87,41 +83,6 @@ def index(ids: list[int], texts: list[str | None], n: int = SEED_WORDS) -> Items
     return Items(ids, codes, distinct, sizes[start], rows, np.searchsorted(rows[:, 0], np.arange(len(distinct) + 1)), hint)
 
 
-def document_counts(docs: DataFrame, items: Items) -> np.ndarray:
-    """Number of documents with each gram; a task sends a row for each gram at most."""
-    shared = docs.sparkSession.sparkContext.broadcast(items)
-
-    def count(batches):
-        own = shared.value
-        total = np.zeros(len(own.gram), np.int64)
-        for b in batches:
-            for block in blocks(column(b, "_text")):
-                w = words(block, lower=True, letters=True)
-                at, which = own.found(w.code, w.row)
-                once = np.unique(w.row[at] * len(own.gram) + which)
-                total += np.bincount(once % max(len(own.gram), 1), minlength=len(own.gram))
-        at = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["gram", "n"])
-
-    out = np.zeros(len(items.gram), np.int64)
-    for r in docs.select("_text").mapInArrow(count, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).collect():  # bounded by the items
-        out[r.gram] = r.n
-    return out
-
-
-def seeds(items: Items, counts: np.ndarray, n_docs: int, rare: float = RARE, stretch: int = STRETCH) -> Items:
-    """`items` with only their seeds in the index."""
-    keep = counts[items.place[:, 0]] <= max(1.0, rare * n_docs)
-    order = np.lexsort((items.place[:, 2], items.place[:, 1]))
-    item, offset, gram = items.place[order, 1], items.place[order, 2], items.place[order, 0]
-    part = item * (1 << 32) + offset // stretch  # consecutive stretches of each item
-    rank = np.lexsort((offset, counts[gram], part))
-    least = order[rank[np.concatenate([[True], part[rank][1:] != part[rank][:-1]])]] if len(order) else order
-    keep[least] = True
-    rows = items.place[keep]
-    return Items(items.ids, items.codes, items.gram, items.size, rows, np.searchsorted(rows[:, 0], np.arange(len(items.gram) + 1)), items.hint)
-
-
 def align(item: np.ndarray, windows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Smith-Waterman of one item with many windows (rows; 0 is padding): the best score of each
     and the word of the window at which it ends. A row of the table at a time, all windows at
@@ -169,13 +130,10 @@ def hits(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, bl
     spark = docs.sparkSession
     own = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
     schema = "doc_id long, item_id long, similarity double, first_word long, last_word long"
-    out, n_docs, held, total = spark.createDataFrame([], schema), None, [], 0
+    out, held, total = spark.createDataFrame([], schema), [], 0
 
     def one(part):
-        nonlocal n_docs
-        n_docs = own.count() if n_docs is None else n_docs
-        items = index([r[0] for r in part], [r[1] for r in part], n)
-        shared = spark.sparkContext.broadcast(seeds(items, document_counts(own, items), n_docs))
+        shared = spark.sparkContext.broadcast(index([r[0] for r in part], [r[1] for r in part], n))
         return own.mapInArrow(lambda batches: _search(batches, shared.value, threshold), schema)
 
     for r in benchmark.select(F.col(item_col).cast("long").alias("i"), F.col(item_text).alias("t")).orderBy("i", "t").toLocalIterator():
@@ -208,6 +166,10 @@ def _search(batches, own: Items, threshold: float):
                     spot = lo[part, None] + np.arange(width)
                     inside = spot < hi[part, None]
                     windows = np.where(inside, w.code[np.minimum(spot, len(w.code) - 1)], np.uint64(0))
+                    able = np.isin(windows, own.codes[item]).sum(axis=1) / len(own.codes[item]) >= threshold
+                    part, windows = part[able], windows[able]
+                    if not len(part):
+                        continue
                     best, end = align(own.codes[item], windows)
                     share = best / (MATCH * len(own.codes[item]))
                     for p, s, e in zip(part[share >= threshold], share[share >= threshold], end[share >= threshold], strict=True):

@@ -135,6 +135,15 @@ def test_decontamination(spark, empty):
     assert {r.doc_id for r in decontamination.clean(docs, bench, block_words=10).collect()} == {2, 3, 4}
 
 
+def test_edited_copies_of_a_common_item(spark):
+    item = [f"b{k}" for k in range(39)]
+    edited = [w if k % 6 != 5 else f"edit{k}" for k, w in enumerate(item)]
+    texts = [f"t{k} u {' '.join(edited)} v" for k in range(60)] + [f"t{k} u {' '.join(item)} v" for k in range(10)] + ["b1 b2 b3 b4 alone"]
+    docs = spark.createDataFrame([(k, t, *[None] * 6) for k, t in enumerate(texts)], SCHEMA)
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    assert {r.doc_id for r in decontamination.contaminated(docs, bench).collect()} == set(range(70))
+
+
 def test_alignment_is_smith_waterman():
     rng = random.Random(1)
     for _ in range(20):
