@@ -123,6 +123,15 @@ def test_ngram_join(spark, rows, empty, monkeypatch, group):
     assert ngram_join.link(empty).count() == 0
 
 
+def test_sets_beyond_memory_are_sent(spark):
+    import pyarrow as pa
+
+    texts = [f"t{k}" for k in range((1 << 20) + 50)]
+    names = [c.tobytes() for _, key, _, first in ngram_join._sets(pa.RecordBatch.from_pydict({"_text": texts}), 5) for c in ngram_join._classes(key, first)]
+    own = spark.createDataFrame(pa.table({"_text": texts})).coalesce(1)
+    assert ngram_join._fetch(own, spark.createDataFrame(pa.table({"cls": pa.array(names, pa.binary())})), 5).count() == len(set(names)) == len(texts)
+
+
 def test_decontamination(spark, empty):
     rng = random.Random(3)
     item = " ".join(f"b{rng.randrange(400)}" for _ in range(40))
