@@ -22,8 +22,6 @@ from ._text import blocks, column, covered, grams, mix, repeated, sums, words
 from ._work import materialise
 
 BUCKETS = 16_384
-#: Bound on the trusted documents that are collected as ids.
-MAX_TARGETS = 20_000
 #: Share of the trusted documents that may fall below the threshold.
 TRUSTED_LOSS = 0.002
 
@@ -40,26 +38,29 @@ def _features(w, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([one, two]) % np.uint64(buckets), np.concatenate([w.row, w.row[at]])
 
 
-def corpus_counts(docs: DataFrame, target_ids: np.ndarray, buckets: int = BUCKETS, id_col: str = "doc_id", text_col: str = "text") -> np.ndarray:
+def corpus_counts(docs: DataFrame, trusted: DataFrame, buckets: int = BUCKETS, id_col: str = "doc_id", text_col: str = "text") -> np.ndarray:
     """Array (3, buckets): n-gram counts of all documents, and of the trusted ones in two
     halves. Each task sums its own documents first, so that it sends a row for each bucket at
-    most."""
-    wanted = np.sort(np.asarray(target_ids, np.int64))
+    most. Texts are shuffled once, to meet the trusted ids."""
 
-    def count(batches):
+    def count(batches, own):
         total = np.zeros((3, buckets), np.int64)
         for b in batches:
-            ids = b.column(0).fill_null(-1).to_numpy(zero_copy_only=False)
-            part = np.where(np.isin(ids, wanted), half(ids), -1)
+            part = half(b.column(0).to_numpy(zero_copy_only=False)) if own else None
             for block in blocks(column(b, "_text")):
                 f, row = _features(words(block, lower=True), buckets)
-                total[0] += np.bincount(f.astype(np.int64), minlength=buckets)
+                f = f.astype(np.int64)
+                if not own:
+                    total[0] += np.bincount(f, minlength=buckets)
+                    continue
                 for k in range(2):
-                    total[1 + k] += np.bincount(f[part[block.lo : block.hi][row] == k].astype(np.int64), minlength=buckets)
-        at = np.flatnonzero(total[0])
+                    total[1 + k] += np.bincount(f[part[block.lo : block.hi][row] == k], minlength=buckets)
+        at = np.flatnonzero(total.any(axis=0))
         yield pa.RecordBatch.from_arrays([pa.array(at), *[pa.array(x[at]) for x in total]], ["bucket", "raw", "trusted0", "trusted1"])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text")).mapInArrow(count, "bucket long, raw long, trusted0 long, trusted1 long")
+    schema = "bucket long, raw long, trusted0 long, trusted1 long"
+    source = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
+    rows = source.mapInArrow(lambda b: count(b, False), schema).unionByName(of_trusted(source, trusted).mapInArrow(lambda b: count(b, True), schema))
     out = np.zeros((3, buckets), np.int64)
     for r in rows.groupBy("bucket").agg(*[F.sum(c).alias(c) for c in ("raw", "trusted0", "trusted1")]).collect():  # bounded by `buckets`
         out[:, r.bucket] = r.raw, r.trusted0, r.trusted1
@@ -83,16 +84,16 @@ def log_ratios(counts: np.ndarray) -> np.ndarray:
     return np.array(out)
 
 
-def quality_metrics(docs: DataFrame, ratios: np.ndarray, target_ids: np.ndarray, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Rule counts, `base_failed` and the length-normalised `score` of every document; for a
-    trusted one also its score under the ratios counted without its own half (`held_out`)."""
-    buckets, shared = ratios.shape[1], docs.sparkSession.sparkContext.broadcast((ratios, np.sort(target_ids)))
+def quality_metrics(docs: DataFrame, ratios: np.ndarray, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Rule counts, `base_failed` and the length-normalised `score` of every document, and
+    its score under the ratios counted without its own half (`held_out`; for trusted ones)."""
+    buckets, shared = ratios.shape[1], docs.sparkSession.sparkContext.broadcast(ratios)
 
     def measure(batches):
-        weight, wanted = shared.value
+        weight = shared.value
         for b in batches:
             ids = b.column(0).fill_null(-1).to_numpy(zero_copy_only=False)
-            part = np.where(np.isin(ids, wanted), 1 + half(ids), 0)
+            part = 1 + half(ids)
             for block in blocks(column(b, "_text")):
                 w, n = words(block, lower=False), block.hi - block.lo
                 low = words(block, lower=True)
@@ -113,7 +114,7 @@ def quality_metrics(docs: DataFrame, ratios: np.ndarray, target_ids: np.ndarray,
                 score, held = (np.bincount(row, weights=x, minlength=n) / np.maximum(size, 1) for x in (weight[0][f], weight[own[row], f]))
                 failed = (n_words < 50) | (100 * repeats > 50 * n_words)
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(block.lo, n), *(pa.array(x.astype(np.int64)) for x in (n_words, word_chars, symbols, lines, repeats)), pa.array(failed), pa.array(score), pa.array(held, mask=own == 0)],
+                    [b.column(0).slice(block.lo, n), *(pa.array(x.astype(np.int64)) for x in (n_words, word_chars, symbols, lines, repeats)), pa.array(failed), pa.array(score), pa.array(held)],
                     ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "score", "held_out"],
                 )
 
@@ -122,18 +123,38 @@ def quality_metrics(docs: DataFrame, ratios: np.ndarray, target_ids: np.ndarray,
     )
 
 
-def trusted_ids(labels: DataFrame, limit: int = MAX_TARGETS) -> np.ndarray:
-    """Ids of trusted documents: at most `limit`, those of the lowest hash."""
-    own = labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("i")).distinct()
-    return np.array([r.i for r in own.orderBy(F.xxhash64("i"), "i").limit(limit).collect()], np.int64)
+def trusted_ids(labels: DataFrame) -> DataFrame:
+    """Ids `i` of all trusted documents."""
+    return labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("i")).distinct()
+
+
+def of_trusted(rows: DataFrame, trusted: DataFrame) -> DataFrame:
+    """The rows whose `_id` is among the ids `i`, met by hash at any size. Null ids are left out
+    before the shuffle."""
+    return rows.where(F.col("_id").isNotNull()).join(trusted.hint("shuffle_hash"), F.col("_id") == F.col("i"), "left_semi")
+
+
+def quantile(values: DataFrame, share: float) -> float | None:
+    """The exact quantile of the one column, between neighbours in proportion; None without
+    rows. Only the lowest `share` of the rows is gathered in a task."""
+    n = values.count()
+    if not n:
+        return None
+    place = share * (n - 1)
+    name, low = values.columns[0], int(place)
+    last = [r[0] for r in values.orderBy(name).limit(min(low + 2, n)).orderBy(F.desc(name)).limit(2).collect()][::-1]
+    if low + 1 == n:  # the greatest
+        return last[-1]
+    return last[0] + (place - low) * (last[-1] - last[0])
 
 
-def quality_verdicts(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS, max_targets: int = MAX_TARGETS, loss: float = TRUSTED_LOSS) -> DataFrame:
+def quality_verdicts(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS, loss: float = TRUSTED_LOSS) -> DataFrame:
     """Every document with its rule counts, score and verdict `kept`. The threshold is the
-    `loss` quantile of the held-out scores of trusted documents that pass the rules, so it
+    `loss` quantile of the held-out scores of all trusted documents that pass the rules, so it
     holds alike for documents that no label names."""
-    targets = trusted_ids(labels, max_targets)
-    scored = materialise(quality_metrics(docs, log_ratios(corpus_counts(docs, targets, buckets)), targets), "quality")
-    cut = scored.where("not base_failed and held_out is not null").agg(F.expr(f"percentile(held_out, {loss})").alias("t")).first().t
+    trusted = materialise(trusted_ids(labels), "trusted")
+    scored = materialise(quality_metrics(docs, log_ratios(corpus_counts(docs, trusted, buckets))), "quality")
+    held = of_trusted(scored.where("not base_failed").select(F.col("doc_id").alias("_id"), "held_out"), trusted).select("held_out")
+    cut = quantile(held, loss)
     verdict = F.lit(True) if cut is None else F.col("score") >= F.lit(cut)
     return scored.withColumn("threshold", F.lit(cut).cast("double")).withColumn("kept", ~F.col("base_failed") & verdict).drop("held_out")

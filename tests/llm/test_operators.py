@@ -304,6 +304,26 @@ def test_quality_rules(spark, docs, rows, empty):
     assert quality_rules.quality_verdicts(docs, labels(spark, rows).limit(0)).where("kept = base_failed").count() == 0
 
 
+@pytest.fixture(scope="module")
+def many_trusted(spark):
+    """21,000 trusted documents, and as many others; `good` is a word of the trusted ones."""
+    docs = spark.range(42_000).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 21_000, "good word").otherwise("bad word").alias("text"))
+    return docs, docs.where("doc_id < 21000").select("doc_id", F.lit(1).alias("quality"))
+
+
+def test_all_trusted_documents_count_in_quality(many_trusted):
+    docs, labels_ = many_trusted
+    counts = quality_rules.corpus_counts(docs, quality_rules.trusted_ids(labels_))
+    assert counts[0].sum() == 3 * 42_000 and counts[1:].sum() == 3 * 21_000
+
+
+def test_quantile(spark):
+    for n in (1, 2, 7):
+        for share in (0.0, 0.3, 0.5, 1.0):
+            got = quality_rules.quantile(spark.createDataFrame([(float(k * k),) for k in range(n)], "v double"), share)
+            assert np.isclose(got, np.quantile([float(k * k) for k in range(n)], share))
+
+
 def test_toxicity_held_out(spark, empty):
     rng = random.Random(6)
     make = lambda bad: " ".join(rng.choice(["vile", "nasty"]) if bad and rng.random() < 0.05 else f"t{rng.randrange(900)}" for _ in range(120)) + (" vile" if bad else "")
