@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from ._text import blocks, column, words
 from ._work import materialise, shards
-from .quality_rules import trusted_ids
+from .quality_rules import of_trusted, trusted_ids
 
 VOCABULARY = 65_535
 BIGRAMS = 400_000
@@ -44,9 +44,9 @@ class _Sums:
         self.parts: list[tuple[np.ndarray, np.ndarray]] = []
         self.n = 0
 
-    def add(self, key: np.ndarray, trusted: np.ndarray) -> None:
+    def add(self, key: np.ndarray, trusted: bool) -> None:
         if len(key):
-            self.parts.append(_merge(key, np.column_stack([np.ones(len(key), np.int64), trusted.astype(np.int64)])))
+            self.parts.append(_merge(key, np.tile(np.array([not trusted, trusted], np.int64), (len(key), 1))))
             self.n += len(self.parts[-1][0])
             if self.n > 2 * HELD:
                 self.parts = [self.total()]
@@ -65,9 +65,10 @@ def _merge(key: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return key[first], np.add.reduceat(count, first) if len(first) else count
 
 
-def _packed(docs: DataFrame, targets: np.ndarray, keys, key_bytes: int, floor: str) -> DataFrame:
-    """Summed counts of keys(words) -> (key, row): rows (key, background, trusted)."""
-    wanted, ranges = np.sort(targets), shards(docs.sparkSession)
+def _packed(docs: DataFrame, targets: DataFrame, keys, key_bytes: int, floor: str) -> DataFrame:
+    """Summed counts of keys(words): rows (key, background, trusted). `targets` are the rows of
+    trusted documents; they add to the second count only."""
+    ranges = shards(docs.sparkSession)
     kind = np.dtype("<u4") if key_bytes == 4 else np.dtype("<u8")
 
     def blobs(total):
@@ -84,13 +85,11 @@ def _packed(docs: DataFrame, targets: np.ndarray, keys, key_bytes: int, floor: s
         if got:
             yield pa.RecordBatch.from_arrays([pa.array([int(r) for r, _ in got], pa.int32()), pa.array([x for _, x in got], pa.binary())], ["r", "blob"])
 
-    def count(batches):
+    def count(batches, trusted):
         sums = _Sums()
         for b in batches:
-            trusted = np.isin(b.column(0).fill_null(-1).to_numpy(zero_copy_only=False), wanted)
             for block in blocks(column(b, "_text")):
-                key, row = keys(words(block, lower=True))
-                sums.add(key, trusted[block.lo : block.hi][row])
+                sums.add(keys(words(block, lower=True)), trusted)
                 if sums.n > HELD:
                     yield from ship(sums.total())
                     sums = _Sums()
@@ -117,7 +116,8 @@ def _packed(docs: DataFrame, targets: np.ndarray, keys, key_bytes: int, floor: s
                 yield pa.RecordBatch.from_arrays([pa.array(key[own]), pa.array(count[own, 0].copy()), pa.array(count[own, 1].copy())], ["key", "background", "trusted"])
 
     source = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").alias("_text"))
-    return source.mapInArrow(count, "r int, blob binary").repartitionById(ranges, F.col("r")).mapInArrow(add_up, "key long, background long, trusted long").where(floor)
+    sent = source.mapInArrow(lambda b: count(b, False), "r int, blob binary").unionByName(targets.mapInArrow(lambda b: count(b, True), "r int, blob binary"))
+    return sent.repartitionById(ranges, F.col("r")).mapInArrow(add_up, "key long, background long, trusted long").where(floor)
 
 
 def _most(counts: DataFrame, bound: int) -> tuple[np.ndarray, np.ndarray]:
@@ -167,11 +167,15 @@ class Models:
         return -np.log(prob)
 
 
-def train(docs: DataFrame, targets: np.ndarray, vocabulary: int = VOCABULARY, bigrams: int = BIGRAMS) -> Models:
-    """Counts both models over all of `docs` (doc_id, text); `targets` are the trusted ids."""
+def train(docs: DataFrame, targets: np.ndarray | DataFrame, vocabulary: int = VOCABULARY, bigrams: int = BIGRAMS) -> Models:
+    """Counts both models over all of `docs` (doc_id, text); `targets` are the trusted ids: an
+    array, or a table with column `i`, of any size."""
+    if not isinstance(targets, DataFrame):
+        targets = docs.sparkSession.createDataFrame([(int(i),) for i in targets], "i long")
+    targets = materialise(of_trusted(docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").alias("_text")), targets), "targets")
     if vocabulary > VOCABULARY:
         raise ValueError(f"a vocabulary has {VOCABULARY} words at most")
-    ones = materialise(_packed(docs, targets, lambda w: (w.code, w.row), 8, "true"), "unigrams")
+    ones = materialise(_packed(docs, targets, lambda w: w.code, 8, "true"), "unigrams")
     whole = ones.agg(F.coalesce(F.sum("background"), F.lit(0)).alias("b"), F.coalesce(F.sum("trusted"), F.lit(0)).alias("t")).first()
     word, count = _most(ones.where("background > 1"), vocabulary)
     known = np.vstack([np.maximum(np.array([[whole.b, whole.t]], float) - count.sum(axis=0), 0), count])
@@ -183,7 +187,7 @@ def train(docs: DataFrame, targets: np.ndarray, vocabulary: int = VOCABULARY, bi
     def pairs(w):
         number = shared.value.numbers(w.code).astype(np.uint64)
         at = w.windows(2)
-        return number[at] << np.uint64(16) | number[at + 1], w.row[at]
+        return number[at] << np.uint64(16) | number[at + 1]
 
     two = materialise(_packed(docs, targets, pairs, 4, "background > 1"), "bigrams")
     models.pair, models.together = _most(two, bigrams)

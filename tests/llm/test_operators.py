@@ -317,6 +317,12 @@ def test_all_trusted_documents_count_in_quality(many_trusted):
     assert counts[0].sum() == 3 * 42_000 and counts[1:].sum() == 3 * 21_000
 
 
+def test_all_trusted_documents_count_in_models(many_trusted):
+    docs, labels_ = many_trusted
+    models = lm_scoring.train(docs, lm_scoring.trusted_ids(labels_))
+    assert models.together[:, 0].sum() == 42_000 and models.together[:, 1].sum() == 21_000
+
+
 def test_quantile(spark):
     for n in (1, 2, 7):
         for share in (0.0, 0.3, 0.5, 1.0):
