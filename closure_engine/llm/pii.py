@@ -1,23 +1,27 @@
 """Personal data by patterns and by information-theoretic disclosure (operator 1, native).
 
 The base step finds emails, ip addresses, card numbers and phone numbers. Every distinct value
-is a protected entity. The method then asks which other terms of a text give an entity away:
-over all documents, with p as shares of documents, a term t discloses an entity e by
-PMI(t;e) / IC(e) = log(p(t,e) / p(t)p(e)) / -log p(e), at most 1. In a text that holds e, a term
-whose disclosure reaches `generalise` is replaced by its class, and one that reaches `remove` is
-removed; estimates need `support` documents with both. Base spans always stay, and a term that
-overlaps one adds no span, so a text without personal data is never changed.
-
-Equal texts are counted together with their number before anything is joined, so large groups
-of copies cost one text. Only DataFrame functions are used. Null text: empty, without spans. Null
-ids stay. Repeated rows each get their result. Empty table: empty result. Extra columns pass
-through `sanitise` unchanged and are ignored by `find`; names of their own that start with
-`_pii_` are reserved.
+is a protected entity. The method then asks which other terms of a text give an entity away.
+Over all documents, a term t discloses an entity e by PMI(t;e) / IC(e), that is by
+log(p(e|t) / p(e)) / -log p(e): 0 where t says nothing of e, 1 where t is certain to come with e.
+p(e|t) is estimated as n(t,e) / (n(t) + prior), so that one meeting is weaker evidence than many
+and an entity of a single document still has an estimate. In a text that holds e, a term whose
+disclosure reaches `generalise` is replaced by its class (a name, a number, a code of letters and
+digits, or another term), and one that reaches `remove` is left out. Base spans always stay, and
+a term that overlaps one adds no span, so a text without personal data is never changed.
+
+A text that holds k entities and m terms has k * m pairs at most; those whose term is too common
+to disclose the entity at any number of meetings are dropped inside the join. Equal texts are
+counted together with their number before anything is joined, so large groups of copies cost one
+text. All joins are by hash of both sides: nothing that grows with the corpus is broadcast. Only
+DataFrame functions are used. Null text: empty, without spans. Null ids stay. Repeated rows each
+get their result. Empty table: empty result. Extra columns pass through `sanitise` unchanged and
+are ignored by `find`; names of their own that start with `_pii_` are reserved.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from ._work import materialise
 
@@ -33,7 +37,9 @@ PATTERNS = {
 _NEEDS = {"email": "@", "ip": ".", "phone": "+"}
 KINDS = [*PATTERNS, "term"]
 TERM = r"[\p{L}\p{N}]{4,}"
-SUPPORT, GENERALISE, REMOVE = 3, 0.85, 0.95
+#: Documents without the entity that every term is presumed to have beside those counted.
+PRIOR = 1.0
+GENERALISE, REMOVE = 0.85, 0.95
 #: Parts into which the documents of one text are dealt when spans are joined to them.
 SALTS = 32
 _SPAN = "struct<start:int,kind:int,stop:int,value:string,action:int>"
@@ -94,46 +100,67 @@ def _terms(text: Column) -> Column:
     return F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0))
 
 
-def disclosing_terms(docs: DataFrame, holders: DataFrame, support: int = SUPPORT, generalise: float = GENERALISE, remove: float = REMOVE, text_col: str = "text") -> DataFrame:
-    """entity, term, disclosure, action (1 generalise, 2 remove) from the co-occurrence in all of
-    `docs`. `holders`: key, text, copies, spans of each distinct text with base spans."""
+def meetings(docs: DataFrame, holders: DataFrame, generalise: float = GENERALISE, prior: float = PRIOR, text_col: str = "text") -> DataFrame:
+    """key, entity, term, copies, n_entity, n_term, n: every meeting of a term and an entity in a
+    distinct text that may disclose at `generalise`. `holders` has key, text, copies and spans of
+    each distinct text with base spans; the numbers count all of the n documents `docs`."""
     entities = holders.select("key", "copies", F.explode(F.array_distinct(F.transform("spans", lambda s: F.lower(s["value"])))).alias("entity"))
-    frequent = entities.groupBy("entity").agg(F.sum("copies").alias("n_entity")).where(F.col("n_entity") >= support)
-    owned = entities.join(frequent, "entity")
-    own_terms = holders.join(owned.select("key").distinct(), "key", "left_semi").select("key", F.explode(F.array_distinct(_terms(F.col("text")))).alias("term"))
-    both = owned.join(own_terms, "key").groupBy("entity", "n_entity", "term").agg(F.sum("copies").alias("n_both")).where(F.col("n_both") >= support)
-    counts = docs.select(F.explode(F.array_distinct(_terms(F.coalesce(F.col(text_col), F.lit(""))))).alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("n_term")).where(F.col("n_term") >= support)
-    total = docs.count()
-    pmi = F.log(F.col("n_both") * F.lit(float(total)) / (F.col("n_term") * F.col("n_entity")))
-    known = F.log(F.lit(float(total)) / F.col("n_entity"))
-    scored = both.join(counts, "term").withColumn("disclosure", F.when(known > 0, pmi / known).otherwise(F.lit(0.0)))
+    sizes = entities.groupBy("entity").agg(F.sum("copies").alias("n_entity"))
+    owned = entities.join(sizes.hint("merge"), "entity")
+    total = float(max(1, docs.count()))
+    # n_both <= n_entity, so p(e|t) can reach p(e) ** (1 - generalise) only up to this n_term
+    most = lambda n: n / F.pow(n / F.lit(total), F.lit(1.0 - generalise)) - F.lit(prior)
+    top = sizes.agg(F.max("n_entity")).first()[0] or 1
+    rare = docs.select(F.explode(F.array_distinct(_terms(F.coalesce(F.col(text_col), F.lit(""))))).alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("n_term")).where(F.col("n_term") <= most(F.lit(float(top))))
+    terms = holders.select("key", F.explode(F.array_distinct(_terms(F.col("text")))).alias("term")).join(rare.hint("merge"), "term").withColumnRenamed("key", "_key")
+    met = owned.join(terms.hint("merge"), (F.col("key") == F.col("_key")) & (F.col("n_term") <= most(F.col("n_entity"))))
+    return met.select("key", "entity", "term", "copies", "n_entity", "n_term", F.lit(total).alias("n"))
+
+
+def disclosing_terms(met: DataFrame, generalise: float = GENERALISE, remove: float = REMOVE, prior: float = PRIOR) -> DataFrame:
+    """entity, term, disclosure, action (1 generalise, 2 remove) of the pairs that reach a threshold."""
+    both = met.groupBy("entity", "term", "n_entity", "n_term", "n").agg(F.sum("copies").alias("n_both"))
+    known = F.log(F.col("n") / F.col("n_entity"))
+    gain = F.log(F.col("n_both") / (F.col("n_term") + F.lit(prior))) + known
+    scored = both.withColumn("disclosure", F.when(known > 0, gain / known).otherwise(F.lit(0.0)))
     return scored.where(F.col("disclosure") >= generalise).select("entity", "term", "disclosure", F.when(F.col("disclosure") >= remove, 2).otherwise(1).alias("action"))
 
 
-def term_spans(holders: DataFrame, disclosing: DataFrame) -> DataFrame:
+def _class(term: Column) -> Column:
+    """The class of a term, by the form that it has in the text."""
+    return F.when(term.rlike(r"^\p{N}+$"), "NUMBER").when(term.rlike(r"\p{N}"), "CODE").when(term.rlike(r"^\p{Lu}"), "NAME").otherwise("TERM")
+
+
+def term_spans(holders: DataFrame, met: DataFrame, disclosing: DataFrame) -> DataFrame:
     """key and `added`: the spans of each holder text's terms that disclose one of its entities."""
-    own = holders.select("key", F.explode(F.array_distinct(F.transform("spans", lambda s: F.lower(s["value"])))).alias("entity"))
-    flagged = own.join(disclosing, "entity").groupBy("key", "term").agg(F.max("action").alias("action"))
+    pair = disclosing.select(F.col("entity").alias("_e"), F.col("term").alias("_t"), "action")
+    flagged = met.select("key", "entity", "term").join(pair.hint("merge"), (F.col("entity") == F.col("_e")) & (F.col("term") == F.col("_t")))
+    flags = flagged.groupBy("key", "term").agg(F.max("action").alias("action")).groupBy("key").agg(F.map_from_entries(F.collect_list(F.struct("term", "action"))).alias("flags"))
+    texts = holders.join(flags.withColumnRenamed("key", "_key").hint("merge"), F.col("key") == F.col("_key"))
     # regexp_extract_all on the text itself: lower() may change its length
-    texts = holders.join(flagged.select("key").distinct(), "key", "left_semi")
-    parts = texts.select("key", "spans", F.posexplode(F.arrays_zip(F.split("text", TERM, -1).alias("p"), F.regexp_extract_all("text", F.lit(TERM), F.lit(0)).alias("m"))).alias("no", "x"))
-    before = Window.partitionBy("key").orderBy("no").rowsBetween(Window.unboundedPreceding, 0)
-    placed = parts.select("key", "spans", F.lower("x.m").alias("term"), F.length("x.m").alias("n"), F.sum(F.length("x.p") + F.coalesce(F.length("x.m"), F.lit(0))).over(before).cast("int").alias("stop")).where("term is not null")
-    placed = placed.withColumn("start", F.col("stop") - F.col("n"))
-    free = ~F.exists("spans", lambda s: (s["start"] < F.col("stop")) & (s["stop"] > F.col("start")))
-    rows = placed.where(free).join(flagged, ["key", "term"])
-    span = F.struct("start", F.lit(KINDS.index("term")).alias("kind"), "stop", F.col("term").alias("value"), "action")
-    return rows.groupBy("key").agg(F.collect_list(span).cast(f"array<{_SPAN}>").alias("added"))
-
-
-def _with_spans(docs: DataFrame, base: DataFrame, text_col: str, options: dict) -> DataFrame:
+    zipped = F.arrays_zip(F.split("text", TERM, -1).alias("p"), F.regexp_extract_all("text", F.lit(TERM), F.lit(0)).alias("m"))
+
+    def step(a, x):
+        start = a["at"] + F.length(x["p"])
+        stop = start + F.coalesce(F.length(x["m"]), F.lit(0))
+        action = F.element_at("flags", F.lower(x["m"]))
+        span = F.struct(start.alias("start"), F.lit(KINDS.index("term")).alias("kind"), stop.alias("stop"), _class(x["m"]).alias("value"), action.alias("action"))
+        free = ~F.exists("spans", lambda s: (s["start"] < stop) & (s["stop"] > start))
+        return F.struct(stop.alias("at"), F.when(action.isNotNull() & free, F.concat(a["spans"], F.array(span).cast(f"array<{_SPAN}>"))).otherwise(a["spans"]).alias("spans"))
+
+    found = F.aggregate(zipped, F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{_SPAN}>").alias("spans")), step)["spans"]
+    return texts.select("key", found.alias("added"))
+
+
+def _with_spans(docs: DataFrame, base: DataFrame, text_col: str, generalise: float = GENERALISE, remove: float = REMOVE, prior: float = PRIOR) -> DataFrame:
     """`base` (with `_pii_base` and `_pii_key`) and `_pii_spans`, base and added ones."""
     held = base.where(F.size("_pii_base") > 0)
     holders = materialise(held.groupBy(F.col("_pii_key").alias("key")).agg(F.count(F.lit(1)).alias("copies"), F.first("_pii_text").alias("text"), F.first("_pii_base").alias("spans")), "holders")
-    added = materialise(term_spans(holders, disclosing_terms(docs, holders, text_col=text_col, **options)), "terms")
+    met = materialise(meetings(docs, holders, generalise, prior, text_col), "meetings")
+    added = materialise(term_spans(holders, met, disclosing_terms(met, generalise, remove, prior)), "terms")
     salted = added.select(F.col("key").alias("_pii_k"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("_pii_s"), F.col("added").alias("_pii_added"))
     dealt = base.withColumn("_pii_salt", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(SALTS)).cast("int"))
-    both = dealt.join(salted, (F.col("_pii_key") == F.col("_pii_k")) & (F.col("_pii_salt") == F.col("_pii_s")), "left")
+    both = dealt.join(salted.hint("merge"), (F.col("_pii_key") == F.col("_pii_k")) & (F.col("_pii_salt") == F.col("_pii_s")), "left")
     return both.withColumn("_pii_spans", F.array_sort(F.concat("_pii_base", F.coalesce("_pii_added", F.array().cast(f"array<{_SPAN}>")))))
 
 
@@ -143,22 +170,23 @@ def _keyed(base: DataFrame) -> DataFrame:
 
 
 def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_term."""
+    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_term, and n_spans, the number
+    of all of them."""
     base = _keyed(base_spans(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("_pii_source")), "_pii_source"))
     base = materialise(base.select("doc_id", "_pii_base", "_pii_key", F.when(F.size("_pii_base") > 0, F.col("_pii_text")).alias("_pii_text")), "base")
-    found = _with_spans(docs, base, text_col, options)
+    found = _with_spans(docs, base, text_col, **options)
     count = lambda k: F.size(F.filter("_pii_spans", lambda s: s["kind"] == KINDS.index(k))).cast("long").alias(f"n_{k}")
-    return found.select("doc_id", *[count(k) for k in PATTERNS], F.sha2(joined(F.col("_pii_base")), 256).alias("base_sha256"), joined(F.col("_pii_spans")).alias("spans"), count("term"))
+    return found.select("doc_id", *[count(k) for k in PATTERNS], F.sha2(joined(F.col("_pii_base")), 256).alias("base_sha256"), joined(F.col("_pii_spans")).alias("spans"), count("term"), F.size("_pii_spans").cast("long").alias("n_spans"))
 
 
 def sanitised(text: Column, spans: Column) -> Column:
-    """The text with base values and generalised terms as class names, removed terms left out."""
+    """The text with class names for base values and generalised terms, and without removed terms."""
     names = F.array(*[F.lit(f"[{k.upper()}]") for k in KINDS])
     out = F.aggregate(
         spans,
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda a, s: F.when(s["start"] < a["at"], F.struct(F.greatest(a["at"], s["stop"]).alias("at"), a["out"].alias("out"))).otherwise(
-            F.struct(s["stop"].alias("at"), F.concat(a["out"], F.substring(text, a["at"] + 1, s["start"] - a["at"]), F.when(s["action"] == 2, F.lit("")).otherwise(F.element_at(names, s["kind"] + 1))).alias("out"))
+            F.struct(s["stop"].alias("at"), F.concat(a["out"], F.substring(text, a["at"] + 1, s["start"] - a["at"]), F.when(s["action"] == 2, F.lit("")).when(s["kind"] == KINDS.index("term"), F.concat(F.lit("["), s["value"], F.lit("]"))).otherwise(F.element_at(names, s["kind"] + 1))).alias("out"))
         ),
         lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))),
     )
@@ -169,6 +197,6 @@ def sanitise(docs: DataFrame, text_col: str = "text", **options) -> DataFrame:
     """All rows and columns of `docs`, with sanitised texts (null texts stay null)."""
     names = docs.columns
     base = _keyed(base_spans(docs, text_col))
-    found = _with_spans(docs, base, text_col, options)
+    found = _with_spans(docs, base, text_col, **options)
     new = F.when(F.col(text_col).isNull(), F.lit(None).cast("string")).otherwise(sanitised(F.col("_pii_text"), F.col("_pii_spans")))
     return found.withColumn(text_col, new).select(*names)
