@@ -15,7 +15,9 @@ import numpy as np
 from ._text import mix
 
 _U = np.uint64
-_PLACE_BITS = _U(28)
+#: A text has fewer codes than 2**32 (Spark's strings end at 2 GB). Ranks that tie in their other
+#: 32 bits are told apart by place, which is the same in equal windows.
+_PLACE_BITS = _U(32)
 
 
 @dataclass
@@ -54,7 +56,7 @@ def entries(keys: np.ndarray, row: np.ndarray, size: int, gram: int, order: np.n
     place = np.arange(len(keys), dtype=np.uint64)
     least = sliding_least((rank >> _PLACE_BITS << _PLACE_BITS) | place, width)
     start = np.flatnonzero(row[: len(least)] == row[size - 1 :])
-    chosen = (least[start] & _U((1 << 28) - 1)).astype(np.int64)
+    chosen = (least[start] & _U((1 << 32) - 1)).astype(np.int64)
     if not len(start):
         z = np.zeros(0, np.int64)
         return Entries(z, z, z, z, keys[:0])

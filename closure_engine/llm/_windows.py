@@ -1,20 +1,26 @@
 """Which windows of a corpus are repeated, by anchors: the part that operators 6 and 9 share.
 
-1. Every task cuts its texts into entries (see `_anchors`) and knows each by its anchor's key, a
-   hash of all its windows' content, its document and place. Equal entries of a task are
-   settled at once, and one stands for them. Packed by key range, the rest meet.
-2. In a range, equal entries of different tasks are settled. Where one key has entries of
-   different content, their windows may still be equal in part: these are asked for.
+1. Every task cuts its texts into entries (see `_anchors`) and knows each by its anchor's key and
+   a hash of all its windows' content. Distinct ones are sent, packed by key range.
+2. A range asks for every key that may hold a repeat: one with two entries or more (with
+   `smaller`, of two ids or more).
 3. A second pass over the texts sends the content of what was asked for. The set asked for is a
-   bitmap of bounded size; a wrong hit only sends more. The windows of an entry whose key has
-   very many contents are sent in small pieces instead, each under the hash of what all its
-   windows share, so that a common line or passage does not gather its surroundings in one task.
-4. In a shard, the operator's own index finds the repeats among the contents it was given.
+   bitmap of bounded size; a wrong hit only sends more. A task sends equal contents once, with the
+   places at which they occur. The windows of an entry whose key has very many contents are sent
+   in small pieces instead, each under the hash of what all its windows share, so that a common
+   line or passage does not gather its surroundings in one task.
+4. In a shard, the operator's own index over the distinct contents finds the repeats, and each
+   occurrence of a content gets its marks.
+
+So every mark comes from the index, but for one case: of more than `OCCURRENCES` equal contents in
+one task, those beyond are marked at once, since the others stand for them; a group of copies that
+holds a third of all rows sends no more than that from each task.
 
 Marks are intervals of codes of one row, packed by document range. The last step sends each
 range its marks and then its texts. Rows are known by a hash of id and text, so rows with equal
 ids stay apart. With `smaller`, a window is marked where it also occurs in a row of a smaller
-id (null ids come last); else where it also occurs anywhere else.
+id (null ids come last); else where it also occurs anywhere else. Contents are told apart by 128
+bits of hash: their key's and their own.
 """
 
 from __future__ import annotations
@@ -34,6 +40,8 @@ _U = np.uint64
 HELD = 1 << 20
 #: Contents of one key from which on its entries are sent in pieces.
 MANY = 48
+#: Equal contents that a task sends with their places.
+OCCURRENCES = 8
 #: Windows that a shard's index takes at a time (more only where one key has more).
 SLICE = 150_000
 MOST_BITS = 30
@@ -123,25 +131,15 @@ def _marks(uid: np.ndarray, start: np.ndarray, stop: np.ndarray, count: int) ->
         yield _rows(MARKS, [(r, pack(uid[at[r] : at[r + 1]], start[at[r] : at[r + 1]].astype(np.int64), (stop - start)[at[r] : at[r + 1]].astype(np.int64))) for r in np.flatnonzero(np.diff(at)).tolist()])
 
 
-def _settle(key: np.ndarray, content: np.ndarray, uid: np.ndarray, ident: np.ndarray, known: np.ndarray, spec: Spec):
-    """(order, first of each equal group, marked, kept): what equal entries settle among them.
-    `known` entries stand for several and are marked already."""
-    order = np.lexsort((uid, ident, content, key))
-    key, content, ident, known = key[order], content[order], ident[order], known[order]
-    new = np.ones(len(key), bool)
-    new[1:] = (key[1:] != key[:-1]) | (content[1:] != content[:-1])
-    first = np.flatnonzero(new)
-    size = np.diff(np.append(first, len(key)))
-    group = np.repeat(np.arange(len(first)), size)
-    if spec.smaller:
-        marked = ident > ident[first][group]
-        kept = ~marked
-    else:
-        several = (size > 1) | (np.bitwise_or.reduceat(known, first) if len(first) else known)
-        marked = several[group] & ~known
-        kept = new
-        known = several[group]
-    return order, first, group, marked, kept, known
+def _grouped(*columns: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(order, first, group): rows sorted by all columns, where those that are equal in all but
+    the last column start, and the group of each."""
+    order = np.lexsort(columns[::-1])
+    new = np.ones(len(order), bool)
+    new[1:] = False
+    for c in columns[:-1]:
+        new[1:] |= c[order][1:] != c[order][:-1]
+    return order, np.flatnonzero(new), np.cumsum(new) - 1
 
 
 # ---- step 1 and 2
@@ -149,30 +147,27 @@ def _settle(key: np.ndarray, content: np.ndarray, uid: np.ndarray, ident: np.nda
 
 def _entries(docs: DataFrame, spec: Spec, count: int) -> DataFrame:
     def flush(parts):
-        key, content, uid, ident, lo, cnt = join(parts)
-        order, _, _, marked, kept, known = _settle(key, content, uid, ident, np.zeros(len(key), bool), spec)
-        key, content, uid, ident, lo, cnt = (x[order] for x in (key, content, uid, ident, lo, cnt))
-        yield from _marks(uid[marked], lo[marked], lo[marked] + cnt[marked] + spec.size - 1, count)
-        key, content, uid, ident, lo, cnt, known = (x[kept] for x in (key, content, uid, ident, lo, cnt, known))
+        key, content, ident = join(parts)
+        order, first, _ = _grouped(key, content, ident)
+        ident, last = ident[order], np.append(first[1:], len(order)) - 1
+        several = ident[last] > ident[first] if spec.smaller else last > first
+        key, content, ident = key[order][first], content[order][first], ident[first]
         edge = np.append(np.searchsorted(key, np.array([(r << 40) // count for r in range(count)], np.uint64)), len(key))
         found = []
         for r in np.flatnonzero(np.diff(edge)).tolist():
             own = slice(edge[r], edge[r + 1])
-            names, at, index = np.unique(uid[own], return_index=True, return_inverse=True)
-            found.append((r, pack(np.diff(key[own], prepend=_U(0)), content[own], names, ident[own][at], index.astype(np.uint32), lo[own].astype(np.uint32), cnt[own].astype(np.uint16), known[own].astype(np.uint8))))
+            found.append((r, pack(np.diff(key[own], prepend=_U(0)), (content[own] >> _U(32)).astype(np.uint32), ident[own] if spec.smaller else ident[:0], several[own].astype(np.uint8))))
         if found:
             yield _rows(ENTRIES, found)
 
     def work(batches):
         parts, held = [], 0
         for b in batches:
-            uid, ident = _names(b)
+            _, ident = _names(b)
             for block in blocks(column(b, "_text")):
-                s = sequence(block, spec)
-                e, content, _ = cut(s, spec)
-                own = e.row + block.lo
-                parts.append([e.key >> _U(24), content, uid[own], ident[own], e.lo - s.first[e.row], e.hi - e.lo + 1])
-                held += len(own)
+                e, content, _ = cut(sequence(block, spec), spec)
+                parts.append([e.key >> _U(24), content, ident[e.row + block.lo]])
+                held += len(content)
                 if held > HELD:
                     yield from flush(parts)
                     parts, held = [], 0
@@ -198,39 +193,37 @@ def _names(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _meet(sent: DataFrame, spec: Spec, count: int) -> DataFrame:
-    """What ranges settle: marks, hashes of entries to ask for, and keys of very many contents."""
+    """What ranges find: hashes of the keys to ask for, and of those with very many contents."""
 
     def work(batches):
         parts = []
         for b in batches:
-            for kind, r, raw in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
-                if kind == MARKS:
-                    yield _rows(MARKS, [(r, raw)])
-                    continue
-                gaps, content, names, idents, index, lo, cnt, known = unpack(raw)
-                parts.append([np.cumsum(gaps), content, names[index], idents[index], lo.astype(np.int64), cnt.astype(np.int64), known.astype(bool)])
+            for raw in b.column(2).to_pylist():
+                gaps, content, ident, several = unpack(raw)
+                parts.append([np.cumsum(gaps), content, ident, several.astype(bool)])
         if not parts:
             return
-        key, content, uid, ident, lo, cnt, known = join(parts)
-        order, first, _, marked, _, _ = _settle(key, content, uid, ident, known, spec)
-        own = order[marked]
-        yield from _marks(uid[own], lo[own], lo[own] + cnt[own] + spec.size - 1, count)
-        key, content = key[order][first], content[order][first]
+        key, content, ident, several = join(parts)
+        order = np.lexsort((content, key))
+        key, content, several = key[order], content[order], several[order]
         start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        contents = np.diff(np.append(start, len(key)))
-        several = np.repeat(contents > 1, contents)
+        size = np.diff(np.append(start, len(key)))
+        several = np.bitwise_or.reduceat(several, start)
+        if spec.smaller:
+            ident = ident[order]
+            several |= np.minimum.reduceat(ident, start) < np.maximum.reduceat(ident, start)
+        else:
+            several |= size > 1
+        new = np.concatenate([[True], (key[1:] != key[:-1]) | (content[1:] != content[:-1])])
+        contents = np.add.reduceat(new.astype(np.int64), start)
         if several.any():
-            yield _rows(ASKED, [(0, asked(key[several], content[several]).tobytes())])
-        if (contents > MANY).any():
-            yield _rows(MANY_KEYS, [(0, mix(key[start][contents > MANY]).tobytes())])
+            yield _rows(ASKED, [(0, mix(key[start][several]).tobytes())])
+        if (several & (contents > MANY)).any():
+            yield _rows(MANY_KEYS, [(0, mix(key[start][several & (contents > MANY)]).tobytes())])
 
     return sent.repartitionById(count, F.col("r")).mapInArrow(work, _SCHEMA)
 
 
-def asked(key: np.ndarray, content: np.ndarray) -> np.ndarray:
-    return mix(key ^ mix(content))
-
-
 def bitmap(rows: DataFrame, most: int = MOST_BITS) -> tuple[np.ndarray, int]:
     """A bitmap of the 64-bit hashes in `blob`, by their leading bits; 2**most bits at most."""
     n = rows.agg(F.coalesce(F.sum(F.octet_length("blob")), F.lit(0)).alias("n")).first().n
@@ -284,20 +277,27 @@ def _contents(docs: DataFrame, spec: Spec, count: int, wanted, many) -> DataFram
     shared = docs.sparkSession.sparkContext.broadcast((wanted, many))
 
     def flush(parts, texts):
-        key, content, uid, ident, lo, cnt, start = join(parts)
+        key, content, ident, uid, lo, cnt, start = join(parts)
         text = np.concatenate(texts)
-        order, _, _, marked, kept, _ = _settle(key, content, uid, ident, np.zeros(len(key), bool), spec)
-        own = order[marked]
-        yield from _marks(uid[own], lo[own], lo[own] + cnt[own] + spec.size - 1, count)
-        own = order[kept]
-        key, uid, ident, lo, cnt, start = (x[own] for x in (key, uid, ident, lo, cnt, start))
+        order, first, group = _grouped(key, content, ident)
+        key, content, ident, uid, lo, cnt, start = (x[order] for x in (key, content, ident, uid, lo, cnt, start))
+        rest = np.arange(len(key)) - first[group] >= OCCURRENCES
+        if spec.smaller:
+            rest &= ident > ident[first][group]
+        yield from _marks(uid[rest], lo[rest], lo[rest] + cnt[rest] + spec.size - 1, count)
+        many = np.bincount(group[~rest], minlength=len(first))
+        ident, uid, lo = ident[~rest], uid[~rest], lo[~rest]
+        at = np.cumsum(many) - many
+        key, content, cnt, start = key[first], content[first], cnt[first], start[first]
         part = (key % _U(count)).astype(np.int64)
         own = np.argsort(part, kind="stable")
         edge = np.searchsorted(part[own], np.arange(count + 1))
         found = []
         for r in np.flatnonzero(np.diff(edge)).tolist():
-            k = own[edge[r] : edge[r + 1]]
-            found.append((r, pack(key[k], uid[k], ident[k], lo[k].astype(np.uint32), cnt[k].astype(np.uint16), text[ragged(start[k], cnt[k] + spec.size - 1)])))
+            g = own[edge[r] : edge[r + 1]]
+            o = ragged(at[g], many[g])
+            names, one, index = np.unique(uid[o], return_index=True, return_inverse=True)
+            found.append((r, pack(key[g], content[g], cnt[g].astype(np.uint16), many[g].astype(np.uint32), text[ragged(start[g], cnt[g] + spec.size - 1)], names, ident[o][one], index.astype(np.uint32), lo[o].astype(np.uint32))))
         yield _rows(ENTRIES, found)
 
     def work(batches):
@@ -308,7 +308,7 @@ def _contents(docs: DataFrame, spec: Spec, count: int, wanted, many) -> DataFram
                 s = sequence(block, spec)
                 e, content, _ = cut(s, spec)
                 short = e.key >> _U(24)
-                e, content, short = (lambda w: (e.take(w), content[w], short[w]))(np.flatnonzero(has(shared.value[0], asked(short, content))))
+                e, content, short = (lambda w: (e.take(w), content[w], short[w]))(np.flatnonzero(has(shared.value[0], mix(short))))
                 if not len(short):
                     continue
                 cold = ~has(shared.value[1], mix(short))
@@ -321,7 +321,7 @@ def _contents(docs: DataFrame, spec: Spec, count: int, wanted, many) -> DataFram
                 lo, hi = np.concatenate([e.lo, lo]), np.concatenate([e.hi, hi])
                 size = hi - lo + spec.size
                 own = row + block.lo
-                parts.append([key, content, uid[own], ident[own], lo - s.first[row], hi - lo + 1, held + np.cumsum(size) - size])
+                parts.append([key, content, ident[own], uid[own], lo - s.first[row], hi - lo + 1, held + np.cumsum(size) - size])
                 texts.append(s.content[ragged(lo, size)])
                 held += int(size.sum())
                 if held > 16 * HELD // s.content.itemsize:
@@ -333,39 +333,67 @@ def _contents(docs: DataFrame, spec: Spec, count: int, wanted, many) -> DataFram
     return docs.mapInArrow(work, _SCHEMA)
 
 
+@dataclass
+class Contents:
+    """Distinct contents, one after the other, as a shard's index takes them."""
+
+    text: np.ndarray
+    size: np.ndarray
+    least: np.ndarray  #: least id of the occurrences
+    most: np.ndarray  #: greatest
+    many: np.ndarray  #: occurrences
+
+
 def _search(sent: DataFrame, spec: Spec, count: int, find: Callable) -> DataFrame:
     def work(batches):
-        parts, base = [], 0
+        heads, texts, places, base = [], [], [], 0
         for b in batches:
             for kind, r, raw in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
                 if kind == MARKS:
                     yield _rows(MARKS, [(r, raw)])
                     continue
-                key, uid, ident, lo, cnt, text = unpack(raw)
-                cnt = cnt.astype(np.int64)
-                size = cnt + spec.size - 1
-                parts.append(([key, uid, ident, lo.astype(np.int64), cnt, base + np.cumsum(size) - size], text))
+                key, content, cnt, many, text, names, idents, index, lo = unpack(raw)
+                cnt, size = cnt.astype(np.int64), cnt.astype(np.int64) + spec.size - 1
+                heads.append([key, content, cnt, base + np.cumsum(size) - size, many.astype(np.int64)])
+                places.append([names[index], idents[index], lo])
+                texts.append(text)
                 base += len(text)
-        if not parts:
+        if not heads:
             return
-        key, uid, ident, lo, cnt, start = join([x for x, _ in parts])
-        text = np.concatenate([x for _, x in parts])
-        order = np.argsort(key, kind="stable")
-        several = np.flatnonzero(np.concatenate([[True], key[order][1:] != key[order][:-1]]))
-        sizes = np.diff(np.append(several, len(order)))
-        order = order[np.repeat(sizes > 1, sizes)]  # a key that nobody else has
-        key, uid, ident, lo, cnt, start = (x[order] for x in (key, uid, ident, lo, cnt, start))
-        k = 0
-        total = np.cumsum(cnt)
+        (key, content, cnt, start, many), (uid, ident, lo), text = join(heads), join(places), np.concatenate(texts)
+        at = np.cumsum(many) - many
+        order, first, group = _grouped(key, content, at)
+        places = ragged(at[order], many[order])  # of all equal contents together
+        many = np.add.reduceat(many[order], first)
+        at = np.cumsum(many) - many
+        uid, ident, lo = uid[places], ident[places], lo[places].astype(np.int64)
+        key, cnt, start = key[order][first], cnt[order][first], start[order][first]
+        least, most = np.minimum.reduceat(ident, at), np.maximum.reduceat(ident, at)
+        opens = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        if spec.smaller:
+            able = np.minimum.reduceat(least, opens) < np.maximum.reduceat(most, opens)
+        else:
+            able = np.add.reduceat(many, opens) > 1
+        own = np.flatnonzero(np.repeat(able, np.diff(np.append(opens, len(key)))))  # others were wrong hits
+        key, cnt, start, least, most, many, at = (x[own] for x in (key, cnt, start, least, most, many, at))
+        k, total = 0, np.cumsum(cnt)
         while k < len(key):
             end = int(np.searchsorted(total, (total[k - 1] if k else 0) + SLICE, "right"))
             end = max(end, k + 1)
             end = k + int(np.searchsorted(key[k:], key[end - 1], "right"))  # whole keys
-            own = slice(k, end)
-            size = cnt[own] + spec.size - 1
-            which, a, z = find(text[ragged(start[own], size)], size, ident[own], spec)
-            yield from _marks(uid[own][which], lo[own][which] + a, lo[own][which] + z, count)
-            k = end
+            s = slice(k, end)
+            size = cnt[s] + spec.size - 1
+            which, a, z, floor = find(Contents(text[ragged(start[s], size)], size, least[s], most[s], many[s]), spec)
+            which, k = which + k, end
+            if not len(which):
+                continue
+            step = np.searchsorted(np.cumsum(many[which]), np.arange(HELD, int(many[which].sum()) + HELD, HELD))
+            for i, j in zip([0, *(step[:-1] + 1).tolist()], (step + 1).tolist(), strict=True):
+                w = which[i:j]
+                n = many[w]
+                o = ragged(at[w], n)
+                hit = slice(None) if floor is None else ident[o] > np.repeat(floor[i:j], n)
+                yield from _marks(uid[o][hit], (lo[o] + np.repeat(a[i:j], n))[hit], (lo[o] + np.repeat(z[i:j], n))[hit], count)
 
     return sent.repartitionById(count, F.col("r")).mapInArrow(work, _SCHEMA)
 
@@ -376,13 +404,13 @@ def named(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 
 
 def repeats(docs: DataFrame, spec: Spec, find: Callable) -> DataFrame:
-    """All marks of `docs` (see `named`). `find(text, sizes, ids, spec)` gives (index, start,
-    stop) of the repeated parts of the contents that stand in `text` one after the other."""
+    """All marks of `docs` (see `named`). `find(contents, spec)` gives (content, start, stop, floor)
+    of their repeated parts; a part is marked in the occurrences whose id is over `floor`, or in
+    all of them where that is None."""
     count = shards(docs.sparkSession)
     met = materialise(_meet(_entries(docs, spec, count), spec, count), "met")
     wanted, many = (bitmap(met.where(F.col("kind") == k)) for k in (ASKED, MANY_KEYS))
-    found = _search(_contents(docs, spec, count, wanted, many), spec, count, find)
-    return met.where(F.col("kind") == MARKS).unionByName(found.where(F.col("kind") == MARKS))
+    return _search(_contents(docs, spec, count, wanted, many), spec, count, find).where(F.col("kind") == MARKS)
 
 
 def applied(docs: DataFrame, marks: DataFrame, result: Callable, schema: str) -> DataFrame:

@@ -1,11 +1,13 @@
 """Substring dedup against earlier documents with FM-indexes (operator 9).
 
 Every word is removed that lies in a window of `window` words whose sequence also starts in a
-document of a smaller id. A shard (see `_windows`) indexes its contents: suffixes sorted by
+document of a smaller id. A shard (see `_windows`) indexes its distinct contents: suffixes sorted by
 their first words, the words before them as a wavelet matrix of packed bits with block counts,
-and the document of each suffix. Backward search then takes the windows of the streamed contents
-a word at a time, all at once; the suffixes that start with a window are an interval, and the
-least document in it decides.
+and the least document of every run of suffixes by a table of range minima. The contents of the
+documents are then streamed against it. Backward search takes all their places a word at a time
+and gives the matching statistics: for each place, the words of the longest match that ends there
+and also occurs in an earlier document. Where they reach the threshold `window`, that interval is
+reported, with the least document in which it occurs.
 
 Null text: no words. Null ids count as larger than all others. Rows with equal ids do not remove
 each other's words. Texts with fewer words than `window` are kept whole. Empty table: empty
@@ -21,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ._text import covered, words
-from ._windows import Spec, applied, named, ragged, repeats
+from ._windows import NULL_ID, Contents, Spec, applied, named, ragged, repeats
 
 WINDOW = 13
 _U = np.uint64
@@ -53,74 +55,82 @@ class WaveletMatrix:
 
 class FMIndex:
     """Index of contents that stand one after the other; a match never crosses them. Suffixes
-    are sorted by `depth` words, which serves patterns of fewer words."""
+    are sorted by `depth` words, which serves patterns of fewer words. `owner` is the least
+    document of each content."""
 
-    def __init__(self, text: np.ndarray, size: np.ndarray, depth: int):
-        start = np.cumsum(size) - size
+    def __init__(self, text: np.ndarray, size: np.ndarray, depth: int, owner: np.ndarray | None = None):
         self.alphabet, dense = np.unique(text, return_inverse=True)
         # symbol 0 ends a content
-        self.text = np.zeros(len(text) + len(size), np.int64)
-        self.text[np.arange(len(text)) + np.repeat(np.arange(len(size)), size)] = dense + 1
-        self.owner = np.repeat(np.arange(len(size)), size + 1)
-        self.start = start + np.arange(len(size))
-        n, rank, h = len(self.text), self.text, 1
+        symbols = np.zeros(len(text) + len(size), np.int64)
+        symbols[np.arange(len(text)) + np.repeat(np.arange(len(size)), size)] = dense + 1
+        n, rank, h = len(symbols), symbols, 1
         while h < depth:
             ahead = np.concatenate([rank[h:], np.full(min(h, n), -1)])[:n]
             pair = rank * (int(rank.max(initial=0)) + 2) + ahead + 1
             rank = np.unique(pair, return_inverse=True)[1]
             h *= 2
-        self.suffix = np.argsort(rank, kind="stable")
-        self.before = WaveletMatrix(self.text[self.suffix - 1])
-        counts = np.bincount(self.text, minlength=len(self.alphabet) + 1)
-        self.first = np.concatenate([[0], np.cumsum(counts)])[:-1]
-        symbols = np.arange(len(self.alphabet) + 1)
-        self.zero = self.before.move(symbols, np.zeros(len(symbols), np.int64))
+        suffix = np.argsort(rank, kind="stable")
+        self.length = n
+        self.before = WaveletMatrix(symbols[suffix - 1])
+        self.first = np.concatenate([[0], np.cumsum(np.bincount(symbols, minlength=len(self.alphabet) + 1))])
+        every = np.arange(len(self.alphabet) + 1)
+        self.zero = self.before.move(every, np.zeros(len(every), np.int64))
+        owner = np.zeros(len(size), np.int64) if owner is None else owner
+        self.minima = [np.repeat(owner, size + 1)[suffix]]  # of 1, 2, 4 .. suffixes from each on
+        while 2 << (len(self.minima) - 1) <= n:
+            half = 1 << (len(self.minima) - 1)
+            self.minima.append(np.minimum(self.minima[-1][:-half], self.minima[-1][half:]))
 
     def extend(self, symbol: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The intervals of symbol + pattern, from those of the patterns."""
         base = self.first[symbol] - self.zero[symbol]
         return base + self.before.move(symbol, lo), base + self.before.move(symbol, hi)
 
-    def windows(self, size: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(content, start in it, lo, hi) of every window of the indexed contents."""
-        many = np.maximum(size - window + 1, 0)
-        which = np.repeat(np.arange(len(size)), many)
-        place = ragged(np.zeros(len(size), np.int64), many)
-        at = self.start[which] + place
-        last = self.text[at + window - 1]
-        lo = self.first[last]
-        hi = np.append(self.first, len(self.text))[last + 1]
-        for k in range(window - 2, -1, -1):
-            lo, hi = self.extend(self.text[at + k], lo, hi)
-        return which, place, lo, hi
-
-    def matching_statistics(self, pattern: np.ndarray) -> np.ndarray:
-        """For each end of the pattern: words of the longest match that ends there (under the
-        index's depth)."""
-        at = np.searchsorted(self.alphabet, pattern)
-        known = (at < len(self.alphabet)) & (self.alphabet[np.minimum(at, len(self.alphabet) - 1)] == pattern)
-        out = np.zeros(len(pattern), np.int64)
-        for end in range(len(pattern)):
-            lo, hi, k = np.array([0]), np.array([len(self.text)]), end
-            while k >= 0 and known[k]:
-                lo, hi = self.extend(at[k : k + 1] + 1, lo, hi)
-                if lo[0] >= hi[0]:
-                    break
-                k -= 1
-            out[end] = end - k
+    def least(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """The least document of each interval that is not empty."""
+        out = np.zeros(len(lo), np.int64)
+        level = np.frexp((hi - lo).astype(float))[1] - 1
+        for k in np.unique(level).tolist():
+            own = level == k
+            out[own] = np.minimum(self.minima[k][lo[own]], self.minima[k][hi[own] - (1 << k)])
         return out
 
-
-def _find(text, size, ids, spec):
-    index = FMIndex(text, size, spec.size + 1)
-    which, place, lo, hi = index.windows(size, spec.size)
-    begin, back = np.unique(lo, return_inverse=True)  # intervals of one length never overlap in part
-    stop = np.zeros(len(begin), np.int64)
-    stop[back] = hi
-    owner = np.append(ids[index.owner[index.suffix]], np.iinfo(np.int64).max)
-    least = np.minimum.reduceat(owner, np.column_stack([begin, stop]).ravel())[::2]
-    hit = least[back] < ids[which]
-    return which[hit], place[hit], place[hit] + spec.size
+    def matching_statistics(self, pattern: np.ndarray, room: np.ndarray, below: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+        """For each place of the streamed pattern: words of the longest match that ends there,
+        `limit` at most, and the least document in which it occurs. A match has `room` words at
+        most and must occur in a document under `below`. All places go back a word at a time."""
+        at = np.minimum(np.searchsorted(self.alphabet, pattern), max(0, len(self.alphabet) - 1))
+        symbol = np.where(self.alphabet[at] == pattern, at + 1, 0) if len(self.alphabet) else np.zeros(len(pattern), np.int64)
+        length, least = np.zeros(len(pattern), np.int64), np.full(len(pattern), NULL_ID)
+        live, lo, hi = np.arange(len(pattern)), np.zeros(len(pattern), np.int64), np.full(len(pattern), self.length)
+        for k in range(limit):
+            own = (room[live] > k) & (symbol[live - k] > 0)
+            live, lo, hi = live[own], lo[own], hi[own]
+            lo, hi = self.extend(symbol[live - k], lo, hi)
+            own = np.flatnonzero(lo < hi)
+            low = self.least(lo[own], hi[own])
+            under = low < below[live[own]]
+            own, low = own[under], low[under]
+            live, lo, hi = live[own], lo[own], hi[own]
+            length[live], least[live] = k + 1, low
+            if not len(live):
+                break
+        return length, least
+
+
+def _find(c: Contents, spec: Spec):
+    index = FMIndex(c.text, c.size, spec.size + 1, c.least)
+    which = np.repeat(np.arange(len(c.size)), c.size)
+    place = ragged(np.zeros(len(c.size), np.int64), c.size)
+    length, floor = index.matching_statistics(c.text, place + 1, c.most[which], spec.size)
+    hit = np.flatnonzero(length >= spec.size)
+    which, end, floor = which[hit], place[hit] + 1, floor[hit]
+    # intervals that follow each other and have one floor are one
+    new = np.ones(len(hit), bool)
+    new[1:] = (which[1:] != which[:-1]) | (end[1:] != end[:-1] + 1) | (floor[1:] != floor[:-1])
+    first = np.flatnonzero(new)
+    last = np.append(first[1:], len(hit))[: len(first)] - 1
+    return which[first], end[first] - spec.size, end[last], floor[first]
 
 
 def spec(window: int = WINDOW) -> Spec:

@@ -2,10 +2,11 @@
 
 Every byte that lies in a repeated string of `least` bytes is removed, all occurrences
 included. Repeats are found in shards of content that may repeat (see `_windows`). A shard
-sorts its suffixes, takes the common prefix of neighbours, and scans these lengths with a stack:
-that walks the tree of common-prefix intervals. An interval whose suffixes have different bytes
-before them cannot be extended to the left, so it is a maximal repeat, and all its occurrences
-are reported, not just neighbours.
+sorts the suffixes of its distinct contents, takes the common prefix of neighbours, and scans these
+lengths with a stack: that walks the tree of common-prefix intervals. An interval whose suffixes
+have different bytes before them cannot be extended to the left, so it is a maximal repeat, and
+all its occurrences are reported, not just neighbours. Equal suffixes are one leaf of the tree with
+their number; a leaf that opens a content of several occurrences is a maximal repeat by itself.
 
 Null text: empty. Matches never cross documents; they may overlap. Documents of fewer bytes
 than `least` are kept whole. Rows that repeat are occurrences of each other, whatever their
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ._text import covered
-from ._windows import Spec, applied, named, ragged, repeats
+from ._windows import Contents, Spec, applied, named, ragged, repeats
 
 LEAST = 200
 
@@ -89,7 +90,7 @@ def _sorted(table: np.ndarray) -> np.ndarray:
 
 
 def maximal_repeats(sa: SuffixArray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(first, last, length): intervals of the sorted suffixes that are maximal repeats."""
+    """(first, last, length): intervals of two or more sorted suffixes that are maximal repeats."""
     n = len(sa.at)
     if n < 2:
         z = np.zeros(0, np.int64)
@@ -127,14 +128,22 @@ def maximal_repeats(sa: SuffixArray, least: int) -> tuple[np.ndarray, np.ndarray
     return np.concatenate(first), np.concatenate(last), np.concatenate(length)
 
 
-def _find(text, size, ids, spec):
-    sa = suffix_array(text, size, spec.size)
+def _find(c: Contents, spec: Spec):
+    sa = suffix_array(c.text, c.size, spec.size)
     first, last, length = maximal_repeats(sa, spec.size)
+    start = np.cumsum(c.size) - c.size
+    leaf = np.flatnonzero((sa.before < 0) & (c.many[np.searchsorted(start, sa.at, "right") - 1] > 1))
+    whole = c.size[np.searchsorted(start, sa.at[leaf])]
     many = last - first + 1
-    at, length = sa.at[ragged(first, many)], np.repeat(length, many)
-    start = np.cumsum(size) - size
-    which = np.searchsorted(start, at, "right") - 1
-    return which, at - start[which], at - start[which] + length
+    at, length = np.concatenate([sa.at[ragged(first, many)], sa.at[leaf]]), np.concatenate([np.repeat(length, many), whole])
+    gone = covered(len(c.text), at, at + length)
+    opens = np.zeros(len(gone) + 1, bool)
+    opens[start] = opens[-1] = True
+    edge = np.diff(gone.astype(np.int8), prepend=0, append=0)
+    inner = gone & np.concatenate([[False], gone[:-1]]) & opens[:-1]  # a run that goes on in the next content
+    a, z = np.flatnonzero((edge[:-1] == 1) | inner), np.flatnonzero((edge == -1) | np.append(inner, False))
+    which = np.searchsorted(start, a, "right") - 1
+    return which, a - start[which], z - start[which], None
 
 
 def spec(least: int = LEAST) -> Spec:

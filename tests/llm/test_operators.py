@@ -85,14 +85,64 @@ def test_pii(docs, rows, empty):
     assert pii.find(empty).count() == 0 and pii.sanitise(empty).count() == 0
 
 
-def test_pii_terms_disclose(spark):
-    held = [(k, f"mail ann@b.org from zanzibar {'other' if k % 2 else 'thing'} filler", *[None] * 6) for k in range(6)]
-    rest = [(100 + k, "filler other thing and plain words", *[None] * 6) for k in range(60)]
-    got = {r.doc_id: r for r in pii.find(spark.createDataFrame(held + rest, SCHEMA)).collect()}
-    text = held[0][1]
-    at = text.index("zanzibar")
-    assert f"term:{at}:{at + 8}" in got[0].spans and "filler" not in [text[int(a) : int(z)] for _, a, z in (s.split(":") for s in got[0].spans.split(","))]
-    assert all(not got[i[0]].spans for i in rest)
+def disclosed(rows):
+    """All spans of each text by the definition: documents counted one by one."""
+    import regex
+
+    term = regex.compile(r"[\p{L}\p{N}]{4,}")
+    texts = [t or "" for _, t in rows]
+    terms = [set(term.findall(t.lower())) for t in texts]
+    ents = [{t[a:z].lower() for a, _, z, _ in base_spans(t)} for t in texts]
+    n_term, n_ent, both = (collections.Counter() for _ in range(3))
+    for ts, es in zip(terms, ents):
+        n_term.update(ts)
+        n_ent.update(es)
+        both.update((e, t) for e in es for t in ts)
+    out = []
+    for text, es in zip(texts, ents):
+        base = base_spans(text)
+        spans = [(a, k, z, kind) for a, k, z, kind in base]
+        for m in term.finditer(text) if es else ():
+            t, most = m[0].lower(), -1.0
+            for e in es:
+                known = np.log(len(texts) / n_ent[e])
+                most = max(most, (np.log(both[e, t] / (n_term[t] + 1.0)) + known) / known if known > 0 else 0.0)
+            if most >= 0.85 and not any(a < m.end() and z > m.start() for a, _, z, _ in base):
+                spans.append((m.start(), 4, m.end(), "term"))
+        out.append(",".join(f"{kind}:{a}:{z}" for a, _, z, kind in sorted(spans)))
+    return out
+
+
+@pytest.mark.parametrize("table_", ["odd", "sf0.001"])
+def test_pii_terms_are_those_that_disclose(spark, docs, rows, table_):
+    if table_ != "odd":
+        docs = spark.read.parquet(f"/root/testdata/{table_}/documents.parquet").withColumnRenamed("lang", "spans")
+    own = [(r.doc_id, r.text) for r in docs.collect()]
+    want = collections.defaultdict(list)
+    for (i, _), spans in zip(own, disclosed(own)):
+        want[i].append(spans)
+    got = collections.defaultdict(list)
+    found = pii.find(docs).collect()
+    for r in found:
+        got[r.doc_id].append(r.spans)
+        assert r.n_term == r.spans.count("term:") and r.n_spans == len(r.spans.split(",")) - (not r.spans)
+    assert {i: sorted(x) for i, x in got.items()} == {i: sorted(x) for i, x in want.items()}
+    assert sum(r.n_term for r in found) > 0
+    clean = {r.doc_id: r.text for r in pii.sanitise(docs).collect()}
+    assert all(clean[i] == t for (i, t), s in zip(own, disclosed(own)) if not s)
+
+
+def test_pii_classes_and_removal(spark):
+    held = [(k, f"mail ann@b.org from Zanzibar {'other' if k % 2 else 'thing'} filler", *[None] * 6) for k in range(6)]
+    held += [(50, "call +1 (743) 555-3824 filler Kinshasa code a12b3 or 90210 thing lonely", *[None] * 6)]
+    rest = [(100 + k, "filler other thing and plain words", *[None] * 6) for k in range(200)]
+    df = spark.createDataFrame(held + rest, SCHEMA)
+    got = {r.doc_id: r.text for r in pii.sanitise(df).collect()}
+    assert got[0] == " [EMAIL]   thing filler"
+    assert got[50] == "[TERM] [PHONE] filler [NAME] [TERM] [CODE] or [NUMBER] thing [TERM]"
+    assert all(got[r[0]] == r[1] for r in rest)
+    loose = {r.doc_id: r.text for r in pii.sanitise(df, remove=0.97).collect()}
+    assert loose[0] == "[TERM] [EMAIL] [TERM] [NAME] thing filler" and loose[50] == got[50]
 
 
 def shingles(t):
@@ -279,16 +329,34 @@ def test_ranges_of_any_number(spark, docs, rows, count):
 
 def test_fm_index(empty):
     rng = random.Random(8)
-    text, size = np.array([rng.randrange(4) for _ in range(200)], np.uint64), np.array([120, 80])
-    index = fm_dedup.FMIndex(text, size, 16)
-    pattern = np.array([rng.randrange(5) for _ in range(30)], np.uint64)
-    own = [text[:120].tolist(), text[120:].tolist()]
-    for end, k in enumerate(index.matching_statistics(pattern)):
-        inside = lambda p: any(t[i : i + len(p)] == p for t in own for i in range(len(t)))
-        assert k == max(n for n in range(end + 2) if n == 0 or inside(pattern[end + 1 - n : end + 1].tolist()))
+    text, size, owner = np.array([rng.randrange(4) for _ in range(300)], np.uint64), np.array([120, 80, 100]), np.array([5, 3, 9])
+    index = fm_dedup.FMIndex(text, size, 16, owner)
+    pattern = np.array([rng.randrange(5) for _ in range(40)], np.uint64)
+    room = np.concatenate([np.arange(1, 26), np.arange(1, 16)])  # two streamed documents
+    own = [(int(o), text[z - n : z].tolist()) for n, z, o in zip(size, np.cumsum(size), owner)]
+    for below in (4, 6, 100):
+        length, least = index.matching_statistics(pattern, room, np.full(len(pattern), below), 12)
+        for end in range(len(pattern)):
+            holders = lambda n: [o for o, t in own if any(t[i : i + n] == pattern[end + 1 - n : end + 1].tolist() for i in range(len(t) - n + 1))]
+            most = max([n for n in range(1, min(12, int(room[end])) + 1) if min(holders(n), default=below) < below], default=0)
+            assert length[end] == most and (not most or least[end] == min(holders(most)))
     assert fm_dedup.remove_earlier(empty).count() == 0
 
 
+@pytest.mark.parametrize("kept", [8, 1])
+def test_groups_of_copies_and_repeats_within_a_document(spark, kept, monkeypatch):
+    from closure_engine.llm import _windows
+
+    monkeypatch.setattr(_windows, "OCCURRENCES", kept)
+    rng = random.Random(2)
+    own = " ".join(f"u{rng.randrange(900)}" for _ in range(60))
+    texts = [own] * 40 + [f"{own} tail{k} {own}" for k in range(12)] + [f"x{k} {own[9:]}" for k in range(12)]
+    rows_ = [(1000 - 7 * k, t, *[None] * 6) for k, t in enumerate(texts)]
+    docs_ = spark.createDataFrame(rows_, SCHEMA).repartition(4)
+    test_suffix_dedup(docs_, rows_, docs_.limit(0))
+    test_pieces_of_hot_keys(docs_, rows_, monkeypatch, 3)
+
+
 def test_quality_rules(spark, docs, rows, empty):
     got = table(quality_rules.quality_verdicts(docs, labels(spark, rows)))
     for r in rows:
