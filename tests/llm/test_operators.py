@@ -146,7 +146,7 @@ def test_pii_classes_and_removal(spark):
 
 
 def shingles(t):
-    w = words(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    w = words(lower(t))
     return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else ({tuple(w)} if w else set())
 
 
@@ -218,18 +218,74 @@ def labels(spark, rows):
     return spark.createDataFrame([(r[0], k % 3 > 0, 0) for k, r in enumerate(rows) if r[0]] + [(None, True, 1), (100, None, None)], "doc_id long, q boolean, toxic int").select("doc_id", F.col("q").cast("int").alias("quality"), "toxic")
 
 
-def test_lm_scoring(spark, docs, rows, empty):
-    got = table(lm_scoring.score_corpus(docs, labels(spark, rows)))
+def models(corpus, trusted, prior=8.0):
+    """The loss of a text's words under the background and the target, from counts in plain Python."""
+    one, two = [collections.Counter(), collections.Counter()], [collections.Counter(), collections.Counter()]
+    for i, t in corpus:
+        w = words(lower(t))
+        for k in [0] + [1] * (i in trusted):
+            one[k].update(w)
+            two[k].update(zip(w, w[1:]))
+    total, different = [sum(x.values()) for x in one], len(one[0])
+
+    def loss(t, k):
+        w, out = words(lower(t)), []
+        if not total[1]:
+            k = 0
+        for i, x in enumerate(w):
+            p = (one[0][x] + 1) / (total[0] + different + 1)
+            if k:
+                m = prior * (different + 1) ** 0.5
+                p = (one[1][x] + m * p) / (total[1] + m)
+            if i:
+                p = (two[k][w[i - 1], x] + prior * p) / (one[k][w[i - 1]] + prior)
+            out.append(-np.log(p))
+        return np.mean(out) if out else 0.0
+
+    return loss
+
+
+def lower(t):
+    return re.sub("[A-Z]", lambda m: m[0].lower(), t or "")
+
+
+def same_scores(got, rows, loss):
     assert sum(map(len, got.values())) == len(rows)
     for r in rows:
         for g in got[r[0]]:
-            assert g.n_words == len(words(r[1])) and np.isclose(g.difference, g.target_loss - g.background_loss) and g.target_loss >= 0
-    assert lm_scoring.score_corpus(empty, labels(spark, rows)).count() == 0
-    models = lm_scoring.train(docs.select("doc_id", "text"), np.array([100, 101]))
-    for h in (0, 1, 2):  # each history's estimate sums to one
-        n = np.column_stack([np.full(len(models.unigram), h), np.arange(len(models.unigram))]).ravel()
-        p = np.exp(-models.losses(n, np.zeros(len(n), bool))[1::2])
-        assert np.allclose(p.sum(axis=0), 1)
+            if all(x[0] != r[0] or x[1] == r[1] for x in rows):
+                assert g.n_words == len(words(r[1])) and np.allclose([g.target_loss, g.background_loss, g.difference], [loss(r[1], 1), loss(r[1], 0), loss(r[1], 1) - loss(r[1], 0)])
+
+
+@pytest.mark.parametrize("chunk", [1 << 19, 300])
+def test_lm_scoring(spark, docs, rows, empty, chunk):
+    labels_ = labels(spark, rows)
+    trusted = {r.doc_id for r in labels_.collect() if r.quality == 1 and r.doc_id is not None}
+    corpus = [r[:2] for r in rows]
+    got = table(lm_scoring.difference(docs, lm_scoring.trusted_ids(labels_), chunk=chunk))
+    same_scores(got, corpus, models(corpus, trusted))
+    none = table(lm_scoring.difference(docs, lm_scoring.trusted_ids(labels_.limit(0)), chunk=chunk))
+    same_scores(none, corpus, models(corpus, set()))
+    assert all(g.difference == 0 for x in none.values() for g in x)
+    others = [(1, "w1 w2 never seen w3"), (2, None), (3, "w1 w2"), (3, "w1 w2")]
+    outside = lm_scoring.difference(spark.createDataFrame(others, "doc_id long, text string"), lm_scoring.trusted_ids(labels_), docs, chunk=chunk)
+    same_scores(table(outside), others, models(corpus, trusted))
+    assert lm_scoring.score_corpus(empty, labels_).count() == 0
+
+
+def test_lm_scores_of_the_whole_table(spark):
+    folder = "/root/testdata/sf0.001"
+    docs_, labels_ = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
+    corpus = [(r.doc_id, r.text) for r in docs_.collect()]
+    trusted = {r.doc_id for r in labels_.collect() if r.quality == 1}
+    same_scores(table(lm_scoring.score_corpus(docs_, labels_)), corpus, models(corpus, trusted))
+
+
+def test_lm_scoring_tells_changed_documents(spark):
+    own = spark.createDataFrame([(k, f"a b {k}") for k in range(20)], "doc_id long, text string")
+    drawn = own.withColumn("text", F.concat("text", F.udf(lambda: f" {random.SystemRandom().random()}").asNondeterministic()()))
+    with pytest.raises(Exception, match="write them to a table first"):
+        lm_scoring.difference(drawn, own.select(F.col("doc_id").alias("i")).limit(0)).collect()
 
 
 def test_packing_and_token_files(docs, rows, empty):
@@ -387,8 +443,10 @@ def test_all_trusted_documents_count_in_quality(many_trusted):
 
 def test_all_trusted_documents_count_in_models(many_trusted):
     docs, labels_ = many_trusted
-    models = lm_scoring.train(docs, lm_scoring.trusted_ids(labels_))
-    assert models.together[:, 0].sum() == 42_000 and models.together[:, 1].sum() == 21_000
+    got = lm_scoring.score_corpus(docs, labels_).groupBy("n_words", "target_loss", "background_loss").count().collect()
+    loss = models([(0, "good word"), (1, "bad word")] * 21_000, {0})
+    assert sorted(r["count"] for r in got) == [21_000, 21_000]
+    assert np.allclose(sorted((r.target_loss, r.background_loss) for r in got), sorted((loss(t, 1), loss(t, 0)) for t in ("good word", "bad word")))
 
 
 def test_quantile(spark):
