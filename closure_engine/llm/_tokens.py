@@ -3,7 +3,9 @@
 Both tokenizers used here split a text at ASCII white space before anything else looks at it,
 so a text's ids are the ids of its pieces one after the other, and a piece that came before
 need not be encoded again. A text with other white space or separators, where that does not
-hold, is encoded whole. The tests compare with encoding every text whole.
+hold, is encoded whole. So is a text with the string of an added token (such as an end-of-text
+mark), which has that token's id, as the library gives it; with `specials_as_text` these strings
+are ordinary text. The tests compare with encoding every text whole.
 """
 
 from __future__ import annotations
@@ -74,12 +76,14 @@ def pieces(block: Block, spaced: bool) -> tuple[np.ndarray, np.ndarray, np.ndarr
 class Encoder:
     """ids(block) gives an int32 array of all ids of a block and the number of ids of each row."""
 
-    def __init__(self, path: str, kind: str, cache: int = CACHE_PIECES):
+    def __init__(self, path: str, kind: str, specials_as_text: bool = False, cache: int = CACHE_PIECES):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel units
         from tokenizers import Tokenizer
 
         self.tokenizer, self.spaced, self.most = Tokenizer.from_file(path), kind == "spaced", cache
-        self.tokenizer.encode_special_tokens = True
+        self.tokenizer.encode_special_tokens = specials_as_text
+        added = [] if specials_as_text else [re.escape(t.content.encode()) for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.added = re.compile(b"|".join(added), re.IGNORECASE) if added else None
         self.joint, self.glue = ("\n", "\n") if self.spaced else ("\x01", " \x01 ")
         (self.glue_id,) = self.tokenizer.encode(self.glue, add_special_tokens=False).ids
         self.clear()
@@ -139,6 +143,19 @@ class Encoder:
         self.at.update(zip(hashes, range(n, n + len(pieces)), strict=True))
 
     def ids(self, block: Block) -> tuple[np.ndarray, np.ndarray]:
+        if self.added is None or not self.added.search(block.data.tobytes()):
+            return self._ids(block)
+        texts = [block.text(i) for i in range(len(block.off) - 1)]
+        whole = [i for i, t in enumerate(texts) if self.added.search(t)]
+        own = {i: e.ids for i, e in zip(whole, self.tokenizer.encode_batch([texts[i].decode() for i in whole], add_special_tokens=False), strict=True)}
+        rest = [b"" if i in own else t for i, t in enumerate(texts)]
+        out, size = self._ids(Block(block.lo, block.hi, np.frombuffer(b"".join(rest), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in rest])]).astype(np.int64)))
+        parts = np.split(out, np.cumsum(size)[:-1])
+        for i, x in own.items():
+            parts[i], size[i] = np.array(x, np.int32), len(x)
+        return np.concatenate(parts), size
+
+    def _ids(self, block: Block) -> tuple[np.ndarray, np.ndarray]:
         if not self.spaced:  # this kind has no case
             block = Block(block.lo, block.hi, _LOWER[block.data], block.off)
         row, start, stop = pieces(block, self.spaced)
@@ -165,14 +182,15 @@ class Encoder:
         return out, total[edge[1:]] - total[edge[:-1]]
 
 
-_encoders: dict[tuple[str, str], Encoder] = {}
+_encoders: dict[tuple, Encoder] = {}
 
 
-def encoder(path: str, kind: str) -> Encoder:
+def encoder(path: str, kind: str, specials_as_text: bool = False) -> Encoder:
     """One for each Python worker, so that the cache serves all its tasks."""
-    if (path, kind) not in _encoders:
-        _encoders[path, kind] = Encoder(path, kind)
-    return _encoders[path, kind]
+    key = path, kind, specials_as_text
+    if key not in _encoders:
+        _encoders[key] = Encoder(*key)
+    return _encoders[key]
 
 
 def public_path(name: str) -> str:

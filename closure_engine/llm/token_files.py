@@ -34,8 +34,8 @@ SKIPPABLE = 0x184D2A5E
 IDS_FRAME = 0x184D2A51
 SEEKABLE_MAGIC = 0x8F92EAB1
 CHECKSUM_FLAG = 0x80
-#: Width marker, number of frames and offset of the ids frame precede the ids.
-_HEAD = struct.Struct("<BQ")
+#: Width of a token, number of frames and number of those without an id (the first) precede the ids.
+_HEAD = struct.Struct("<BQQ")
 
 
 def _files(url: str):
@@ -60,6 +60,7 @@ class Writer:
         self.pack = zstandard.ZstdCompressor(level=level, write_checksum=True, write_content_size=True).compress
         self.kind = "<u4" if wide else "<u2"
         self.docs: list[int] = []
+        self.nulls = 0  # they come first
         self.entries: list[tuple[int, int, int]] = []
 
     def add(self, doc_id: int | None, ids: np.ndarray) -> None:
@@ -68,11 +69,12 @@ class Writer:
         raw = ids.astype(self.kind, copy=False).tobytes()
         frame = self.pack(raw)
         self.out.write(frame)
+        self.nulls += doc_id is None
         self.docs.append(-(1 << 63) if doc_id is None else doc_id)
         self.entries.append((len(frame), len(raw), xxhash.xxh64_intdigest(raw) & 0xFFFFFFFF))
 
     def close(self) -> None:
-        ids = _HEAD.pack(4 if self.kind == "<u4" else 2, len(self.docs)) + np.array(self.docs, "<i8").tobytes()
+        ids = _HEAD.pack(4 if self.kind == "<u4" else 2, len(self.docs), self.nulls) + np.array(self.docs, "<i8").tobytes()
         table = np.array(self.entries, "<u4").tobytes() + struct.pack("<IBI", len(self.entries), CHECKSUM_FLAG, SEEKABLE_MAGIC)
         self.out.write(struct.pack("<II", IDS_FRAME, len(ids)) + ids + struct.pack("<II", SKIPPABLE, len(table)) + table)
         self.out.close()
@@ -96,7 +98,7 @@ class Reader:
         self.start = np.concatenate([[0], np.cumsum(self.entries[:, 0])])
         head = self._at(int(self.start[-1]), 8 + _HEAD.size + 8 * n)
         magic, _ = struct.unpack_from("<II", head)
-        width, frames = _HEAD.unpack_from(head, 8)
+        width, frames, self.nulls = _HEAD.unpack_from(head, 8)
         if magic != IDS_FRAME or frames != n:
             raise ValueError(f"{url} has no document ids")
         self.kind = "<u4" if width == 4 else "<u2"
@@ -107,7 +109,8 @@ class Reader:
         return self.file.read(size)
 
     def find(self, doc_id: int) -> np.ndarray:
-        return np.arange(*np.searchsorted(self.docs, [doc_id, doc_id + 1]))
+        own = self.docs[self.nulls :]
+        return self.nulls + np.arange(np.searchsorted(own, doc_id), np.searchsorted(own, doc_id, "right"))
 
     def read(self, i: int) -> np.ndarray:
         return self.decode(i, self._at(int(self.start[i]), int(self.entries[i, 0])))
@@ -127,7 +130,7 @@ class Reader:
         self.file.close()
 
 
-def write_tokens(docs: DataFrame, folder: str, tokenizer_path: str | None = None, kind: str = "spaced", end: int = END, files: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def write_tokens(docs: DataFrame, folder: str, tokenizer_path: str | None = None, kind: str = "spaced", end: int = END, files: int | None = None, id_col: str = "doc_id", text_col: str = "text", specials_as_text: bool = False) -> DataFrame:
     """Writes the files and returns their manifest: file_no, path, n_docs, n_tokens, start
     (ids in the files before)."""
     spark = docs.sparkSession
@@ -138,7 +141,7 @@ def write_tokens(docs: DataFrame, folder: str, tokenizer_path: str | None = None
         from pyspark import TaskContext
 
         number, out, docs_, total = TaskContext.get().partitionId(), None, 0, 0
-        tok = encoder(path, kind)
+        tok = encoder(path, kind, specials_as_text)
         wide = tok.tokenizer.get_vocab_size() > 65_536
         url = f"{folder}/tokens-{number:06d}.zst"
         for b in batches:
@@ -178,7 +181,7 @@ def read_tokens(manifest: DataFrame) -> DataFrame:
                             crc.append(zlib.crc32(ids.astype("<u4").tobytes()))
                             size.append(len(ids))
                     n = np.array(size, np.int64)
-                    docs = pa.array(r.docs, mask=r.docs == -(1 << 63))
+                    docs = pa.array(r.docs, mask=np.arange(len(r.docs)) < r.nulls)
                     yield pa.RecordBatch.from_arrays([docs, pa.array(before + np.cumsum(n) - n), pa.array(n), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
     spread = manifest.select("path", "start", "file_no").repartition(int(manifest.sparkSession.conf.get("spark.sql.shuffle.partitions")), "file_no").select("path", "start")

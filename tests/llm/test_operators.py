@@ -292,7 +292,6 @@ def test_packing_and_token_files(docs, rows, empty):
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(public_path("word_bpe_49k.json"))
-    tok.encode_special_tokens = True
     ref = collections.defaultdict(list)
     for r in rows:
         ref[r[0]].append([*tok.encode(r[1] or "", add_special_tokens=False).ids, 1])
@@ -305,7 +304,6 @@ def test_packing_and_token_files(docs, rows, empty):
         assert r.ids_crc32 == zlib.crc32(np.array(r.ids, "<u4").tobytes())
     assert packing.pack(empty).count() == 0
     tok = Tokenizer.from_file(public_path("byte_bpe_50k.json"))
-    tok.encode_special_tokens = True
     want, start = [], 0
     for r in sorted(rows, key=lambda r: (-1 if r[0] is None else r[0])):
         ids = [*tok.encode(r[1] or "", add_special_tokens=False).ids, 2]
@@ -315,6 +313,44 @@ def test_packing_and_token_files(docs, rows, empty):
     assert token_files.round_trip(empty).count() == 0
 
 
+@pytest.mark.parametrize("as_text", [False, True])
+@pytest.mark.parametrize("file,kind", [("word_bpe_49k.json", "dropped"), ("byte_bpe_50k.json", "spaced")])
+def test_texts_with_strings_of_added_tokens(file, kind, as_text):
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    from closure_engine.llm._text import blocks
+    from closure_engine.llm._tokens import Encoder
+
+    tok = Tokenizer.from_file(public_path(file))
+    if as_text:
+        tok.encode_special_tokens = True
+    texts = ["plain words", "a <|endoftext|> b", "<|endoftext|>", "", "A <|ENDOFTEXT|> B.", "<|startoftext|>x<|endoftext|>", "end", "a\u00a0<|endoftext|> "]
+    own = Encoder(public_path(file), kind, as_text)
+    for _ in range(2):  # the second time from the cache
+        (block,) = blocks(pa.array(texts, pa.large_string()))
+        ids, size = own.ids(block)
+        assert [x.tolist() for x in np.split(ids, np.cumsum(size)[:-1])] == [tok.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_batches_are_of_one_bucket(docs, rows):
+    packed = packing.pack(docs, longest=64).cache()
+    got = packing.batches(packed, 128).collect()
+    want = {r.sequence_id: (r.bucket, r.ids) for r in packed.collect()}
+    assert sorted(i for g in got for i in g.sequence_ids) == sorted(want) and len({g.batch for g in got}) == len(got)
+    for g in got:
+        assert g.n_sequences == len(g.ids) and g.n_sequences << g.bucket <= 128
+        assert [(g.bucket, x) for x in g.ids] == [want[i] for i in g.sequence_ids]
+
+
+def test_least_and_null_ids_in_files(spark, tmp_path):
+    own = spark.createDataFrame([(None, "none"), (-(2**63), "least"), (2**63 - 1, "most"), (5, None), (None, "again")], "doc_id long, text string")
+    manifest = token_files.write_tokens(own, f"file://{tmp_path}/t", files=1)
+    assert sorted((r.doc_id for r in token_files.read_tokens(manifest).collect()), key=lambda i: (i is not None, i)) == [None, None, -(2**63), 5, 2**63 - 1]
+    got = token_files.fetch(manifest, spark.createDataFrame([(-(2**63),), (2**63 - 1,)], "doc_id long")).collect()
+    assert sorted(r.doc_id for r in got) == [-(2**63), 2**63 - 1]
+
+
 def test_damage_and_fetch(spark, docs, tmp_path):
     manifest = token_files.write_tokens(docs, f"file://{tmp_path}/t", files=2)
     got = token_files.fetch(manifest, spark.createDataFrame([(101,), (135,)], "doc_id long")).collect()
