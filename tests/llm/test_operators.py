@@ -194,6 +194,48 @@ def test_decontamination(spark, empty):
     assert {r.doc_id for r in decontamination.clean(docs, bench, block_words=10).collect()} == {2, 3, 4}
 
 
+def local(a, b):
+    """Best Smith-Waterman score of two word lists, a cell at a time."""
+    above, best = [0] * (len(b) + 1), 0
+    for x in a:
+        here = [0]
+        for j, y in enumerate(b, 1):
+            here.append(max(0, above[j - 1] + (2 if x == y else -1), above[j] - 1, here[j - 1] - 1))
+        above, best = here, max(best, max(here))
+    return best
+
+
+def test_decontamination_of_whole_tables(spark):
+    """Every document with every item whose 4-grams it shares, aligned over the whole text. Windows
+    hold all of an item around a seed, so their best score is that of the whole text or a part of
+    it that has no seed and stays under the threshold."""
+    folder = "/root/testdata/sf0.01"
+    docs_, bench = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/benchmark.parquet")
+    runs = lambda t: re.findall(r"[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+", lower(t))
+    items = {r[0]: runs(r[1]) for r in bench.select("item_id", "text").collect()}
+    seeds = collections.defaultdict(set)
+    for i, w in items.items():
+        for k in range(len(w) - min(4, len(w)) + 1):
+            seeds[tuple(w[k : k + 4])].add(i)
+    want = {}
+    for r in docs_.collect():
+        w = runs(r.text)
+        near = set().union(*(seeds.get(tuple(w[k : k + n]), ()) for n in range(1, 5) for k in range(len(w) - n + 1)))
+        found = {i: local(items[i], w) / (2 * len(items[i])) for i in near}
+        found = {i: s for i, s in found.items() if s >= decontamination.THRESHOLD}
+        if found:
+            want[r.doc_id] = (len(found), max(found.items(), key=lambda x: (x[1], -x[0])))
+    got = {r.doc_id: (r.n_items, (r.best_item, r.similarity)) for r in decontamination.contaminated(docs_, bench).collect()}
+    assert want and got == want
+
+
+def test_items_that_tie(spark):
+    item = " ".join(f"b{k}" for k in range(12))
+    bench = spark.createDataFrame([(9, item), (4, item), (6, "b0 b1 b2 b3")], "item_id long, text string")
+    got = decontamination.contaminated(spark.createDataFrame([(1, item)], "doc_id long, text string"), bench).first()
+    assert (got.n_items, got.best_item, got.similarity, got["items"]) == (3, 4, 1.0, "4,6,9")
+
+
 def test_edited_copies_of_a_common_item(spark):
     item = [f"b{k}" for k in range(39)]
     edited = [w if k % 6 != 5 else f"edit{k}" for k, w in enumerate(item)]
@@ -464,6 +506,46 @@ def test_quality_rules(spark, docs, rows, empty):
     assert quality_rules.quality_verdicts(docs, labels(spark, rows).limit(0)).where("kept = base_failed").count() == 0
 
 
+def test_quality_method_over_a_whole_table(spark):
+    """Scores and verdicts by the definition, from n-grams counted one by one."""
+    folder, size = "/root/testdata/sf0.001", 256
+    docs_, labels_ = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
+    texts = {r.doc_id: r.text for r in docs_.collect()}
+    trusted = {r.doc_id for r in labels_.collect() if r.quality == 1} & set(texts)
+    code = {}
+
+    def bucket(gram):
+        if gram not in code:
+            import pyarrow as pa
+
+            from closure_engine.llm._text import blocks, grams
+            from closure_engine.llm._text import words as split
+
+            (block,) = blocks(pa.array([" ".join(gram)], pa.large_string()))
+            w = split(block)
+            code[gram] = int((w.code if len(gram) == 1 else grams(w.code, 2))[0] % np.uint64(size))
+        return code[gram]
+
+    features = {i: [bucket(g) for w in [words(lower(t))] for g in [*((x,) for x in w), *zip(w, w[1:])]] for i, t in texts.items()}
+    part = {i: int(quality_rules.half(np.array([i]))[0]) for i in texts}
+    count = lambda ids: np.bincount([f for i in ids for f in features[i]], minlength=size)
+    raw = count(texts)
+
+    def ratio(ids):
+        target, p = count(ids), (raw + 1) / (raw.sum() + size)
+        mass = size + 0.1 * target.sum()
+        return np.log((target + mass * p) / (target.sum() + mass)) - np.log(p)
+
+    whole, without = ratio(trusted), [ratio({i for i in trusted if part[i] != k}) for k in range(2)]
+    mean = lambda r, i: r[features[i]].mean() if features[i] else 0.0
+    got = {r.doc_id: r for r in quality_rules.quality_verdicts(docs_, labels_, buckets=size, loss=0.2).collect()}
+    cut = np.quantile([mean(without[part[i]], i) for i in trusted if not got[i].base_failed], 0.2)
+    for i in texts:
+        assert np.isclose(got[i].score, mean(whole, i)) and np.isclose(got[i].threshold, cut)
+        assert got[i].kept == (not got[i].base_failed and mean(whole, i) >= cut) or np.isclose(mean(whole, i), cut)
+    assert 0 < sum(not g.kept for g in got.values()) < len(got)
+
+
 @pytest.fixture(scope="module")
 def many_trusted(spark):
     """21,000 trusted documents, and as many others; `good` is a word of the trusted ones."""
@@ -505,3 +587,48 @@ def test_toxicity_held_out(spark, empty):
     assert toxicity.accepted(docs_, chain).columns == docs_.columns
     none = toxicity.fit_chain(docs_, toxicity.labelled(labels_.limit(0)))
     assert toxicity.score(docs_, none).where("rejected").count() == 0 and toxicity.score(empty, chain).count() == 0
+
+
+def test_chain_feeds_out_of_fold_probabilities():
+    """Each link against the same fits made one by one: inputs of the second link are the first
+    one's predictions for rows that it was not fitted on."""
+    rng = np.random.default_rng(5)
+    n, size = 400, 64
+    dense = (rng.random((n, size)) < 0.2).astype(float)
+    y = np.column_stack([dense[:, 0] * (rng.random(n) < 0.9), np.zeros(n)])
+    y[:, 1] = y[:, 0] * dense[:, 1]
+    at = [np.flatnonzero(r) for r in dense]
+    x = toxicity.Rows(np.concatenate(at), np.ones(int(dense.sum())), np.concatenate([[0], np.cumsum([len(a) for a in at])]))
+    folds = np.arange(n) % 3
+    chain = toxicity.train(x, y, folds, bits=6)
+    logistic = lambda z: 1 / (1 + np.exp(-z))
+
+    def predict(model, rows_, extra):
+        buckets, weight, more = model
+        return logistic(dense[rows_][:, buckets] @ weight + extra[rows_] @ more)
+
+    extra, one = np.ones((n, 1)), np.zeros(n)
+    for f in range(3):
+        inside, held = np.flatnonzero(folds != f), np.flatnonzero(folds == f)
+        one[held] = predict(toxicity.fit(x.take(inside), extra[inside], y[inside, 0], size, 2e-5, 300), held, extra)
+    second = np.column_stack([np.ones(n), one])[:, ::-1]
+    want = toxicity.fit(x, second, y[:, 1], size, 2e-5, 300)
+    assert all(np.allclose(a, b) for a, b in zip(chain.models[1], want))
+    p0 = predict(chain.models[0], slice(None), extra)
+    p1 = predict(chain.models[1], slice(None), np.column_stack([p0, np.ones(n)]))
+    assert np.allclose(chain.predict(x), np.column_stack([p0, p1]))
+
+
+def test_fit_is_at_the_minimum():
+    """The gradient of the penalised, class-balanced loss is nearly zero where the steps end."""
+    rng = np.random.default_rng(6)
+    n, size = 300, 8
+    dense = (rng.random((n, size)) < 0.4).astype(float)
+    y = (rng.random(n) < 1 / (1 + np.exp(2 - 3 * dense[:, 0] - 2 * dense[:, 1]))).astype(float)
+    at = [np.flatnonzero(r) for r in dense]
+    x = toxicity.Rows(np.concatenate(at), np.ones(int(dense.sum())), np.concatenate([[0], np.cumsum([len(a) for a in at])]))
+    own, weight, bias = toxicity.fit(x, np.ones((n, 1)), y, size, 0.01, 4000)
+    assert 0 in own.tolist()
+    share = np.where(y > 0, 0.5 / y.mean(), 0.5 / (1 - y.mean()))
+    miss = (1 / (1 + np.exp(-(dense[:, own] @ weight + bias[0]))) - y) * share / n
+    assert np.abs(dense[:, own].T @ miss + 0.01 * weight).max() < 1e-4 and abs(miss.sum()) < 1e-4
