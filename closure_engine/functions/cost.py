@@ -22,6 +22,21 @@ def grid_seconds(q: Params, p: Column, d: Column) -> Column:
     return q.r_new * q.trf / p + p * d * q.msg + q.r_new * q.t / p
 
 
+def bucket_seconds(q: Params, tuples: Column) -> Column:
+    """Transfer of one bucket of so many tuples in one message."""
+    return tuples * q.trf + q.msg
+
+
+def bucket_transfers(spark: SparkSession, depths: list[int], most: int = 10, q: Params = Params()) -> DataFrame:
+    """p, d, tuples of a sub-bucket, seconds of its transfer, messages of a node in a round and of
+    all nodes in the whole run, when new tuples are spread evenly."""
+    at = spark.range(most + 1).select(F.pow(F.lit(2.0), F.col("id")).cast("long").alias("p"))
+    at = at.select("p", F.explode(F.array(*[F.lit(d).cast("long") for d in depths])).alias("d"))
+    p, d = F.col("p"), F.col("d")
+    tuples = F.lit(float(q.r_new)) / (d * p * p)
+    return at.select("p", "d", F.round(tuples, 6).alias("tuples"), F.round(bucket_seconds(q, tuples), 9).alias("seconds"), (p - 1).alias("messages_round"), (p * (p - 1) * d).alias("messages"))
+
+
 def delivered_seconds(q: Params, p: Column, d: Column) -> Column:
     return grid_seconds(q, p, d) + (p - 1) * (q.r_new / p * q.trf + q.msg)
 
@@ -81,3 +96,13 @@ def transfers(spark: SparkSession, p: int, order: str = "cyclic") -> DataFrame:
 def contention(schedule: DataFrame) -> DataFrame:
     """The most senders that one receiver has in each step."""
     return schedule.groupBy("step", "receiver").agg(F.count(F.lit(1)).alias("c")).groupBy("step").agg(F.max("c").alias("senders"))
+
+
+def contention_sweep(spark: SparkSession, sizes: list[int]) -> DataFrame:
+    """p, order and the most senders that any receiver has in a step."""
+    out = None
+    for p in sizes:
+        for order in ("cyclic", "ascending"):
+            one = contention(transfers(spark, p, order)).agg(F.lit(p).cast("long").alias("p"), F.lit(order).alias("order_"), F.max("senders").alias("senders"))
+            out = one if out is None else out.unionByName(one)
+    return out

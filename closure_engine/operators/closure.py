@@ -6,36 +6,70 @@ frontier's head, and moves the products once, by their tail. That one exchange s
 removal of repeats, the test against what is reached, and the next round's join. Frames of
 different roles have different column names, since equal names cost a second exchange.
 
+R is a DataFrame, or a stored grid (see `grid`): a bucketed table is read once a round, as it lies,
+without an exchange; the folders of cells are read bucket by bucket, and those of quiet buckets
+not at all. The modes `cyclic` and `ascending` stage the products where they were derived and
+then transfer them in as many steps as there are buckets, each a job of its own. In a cyclic step
+every receiver has one sender, in an ascending step one receiver has all senders.
+
 Known pairs leave the frontier, so a bucket that is once empty stays empty, and the loop ends
 after as many rounds as the longest shortest path has edges. Nulls are dropped by `edges_of`.
-Empty relations have an empty closure.
+Empty relations have an empty closure. The number of buckets is given, or planned from the
+relation's size and the memory of a task.
 """
 
 from __future__ import annotations
 
+import re
 import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from ..plans.keep import kept, loop_settings
+from ..plans.keep import kept, loop_settings, task_memory, work_folder
 
-MODES = ("parallel", "cyclic", "cells", "subdivided", "rehash", "central", "broadcast", "naive", "squaring", "salted")
+MODES = ("parallel", "cyclic", "ascending", "cells", "subdivided", "rehash", "central", "broadcast", "naive", "squaring", "salted")
 #: Pairs up to which the broadcast mode sends a frontier to all executors.
 BROADCAST_PAIRS = 200_000
 #: Parts into which the salted mode divides the edges that enter a hub.
 SALTS = 8
 #: Frontiers after which the reached pairs are written as one frame again.
 COMPACT = 8
+#: Bytes of a pair in memory and of a page, edges that are worth a task of their own, and pairs of a
+#: frontier's bucket from which on planned buckets are divided during the loop.
+PAIR_BYTES, PAGE_BYTES, EDGES, FULL = 64, 1 << 20, 500, 250_000
 
 
 @dataclass
 class ClosureRun:
     pairs: DataFrame  #: x, y and, if asked for, hops
-    rounds: list[dict] = field(default_factory=list)  #: round, new_pairs, seconds
+    rounds: list[dict] = field(default_factory=list)  #: round, new_pairs, seconds, and what was measured of the plan
+    buckets: int = 0
+
+    def rounds_frame(self, *columns: str) -> DataFrame:
+        names = ("round", "new_pairs", *columns)
+        return self.pairs.sparkSession.createDataFrame([tuple(r.get(c) for c in names) for r in self.rounds], ", ".join(f"{c} long" for c in names))
+
+
+def plan_counts(df: DataFrame) -> tuple[int, int]:
+    """Shuffles and scans of files in the plan of a frame."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return len(re.findall(r"(?<![A-Za-z])Exchange ", text)), text.count("FileScan ")
+
+
+def planned_buckets(rows: int, memory: int, slots: int, f: float = 1.0, least: int = 1, page: int = PAGE_BYTES) -> tuple[int, int]:
+    """(buckets, divisions): the fewest buckets at which a round reads the relation once within a
+    task's memory in bytes, and no fewer than keep `slots` tasks busy. Where no number of
+    buckets fits, a bucket's share is more than a task holds: each is divided further."""
+    from .grid import plan_buckets
 
-    def rounds_frame(self) -> DataFrame:
-        return self.pairs.sparkSession.createDataFrame([(r["round"], r["new_pairs"]) for r in self.rounds], "round long, new_pairs long")
+    pages, mem = max(1, -(-rows * PAIR_BYTES // page)), max(2, memory // page)
+    least = max(least, min(slots, -(-rows // EDGES)), 1)
+    try:
+        return plan_buckets(pages, mem, f, least), 1
+    except ValueError:  # so many pages that their output buffers alone fill the memory
+        n = max(least, mem // 2)
+        return n, max(1, -(-int(f * pages) // ((mem - 1) * n)))
 
 
 def bucket_of(value: Column, n: int, kind: str = "modulo") -> Column:
@@ -49,27 +83,41 @@ def compose(r: DataFrame, s: DataFrame) -> DataFrame:
     return left.join(right, F.col("ry") == F.col("sx")).select(F.col("rx").alias("x"), F.col("sy").alias("y"))
 
 
-def _products(r: DataFrame, d: DataFrame, mode: str, n: int, small: bool, kind: str) -> DataFrame:
+def _products(r: DataFrame, d: DataFrame, mode: str, small: bool) -> DataFrame:
     out = lambda a, b: a.join(b, F.col("ry") == F.col("dx")).select(F.col("rx").alias("zx"), F.col("dy").alias("zy"))
     if mode == "broadcast" and small:
         return out(r, F.broadcast(d))
-    if mode in ("cells", "cyclic"):
-        tail, head = bucket_of(F.col("rx"), n, kind), bucket_of(F.col("ry"), n, kind)
-        parts = []
-        for step in range(n if mode == "cyclic" else n * n):
-            if mode == "cyclic":  # each bucket sends to another one in each step
-                own, front = r.where(tail == F.pmod(head + step, F.lit(n))), d
-            else:
-                i, k = step % n, step // n
-                own, front = r.where((tail == i) & (head == k)), d.where(bucket_of(F.col("dx"), n, kind) == k)
-            parts.append(out(own, front.hint("shuffle_hash")))
-        total = parts[0]
-        for p in parts[1:]:
-            total = total.unionByName(p)
-        return total
     return out(r, d.hint("shuffle_hash"))
 
 
+def _transferred(z: DataFrame, n: int, order: str) -> DataFrame:
+    """The products, moved to their tails' buckets in n steps, one after the other. Senders and
+    receivers are partitions, which are dealt by the engine's own hash."""
+    staged = kept(z.withColumn("src", F.spark_partition_id()).withColumn("dst", F.pmod(F.hash("zx"), F.lit(n))))
+    total = None
+    for step in range(n):
+        now = F.col("dst") == (F.pmod(F.col("src") + step, F.lit(n)) if order == "cyclic" else F.lit(step))
+        part = kept(staged.where(now).select("zx", "zy").repartition(n, "zx"))
+        total = part if total is None else total.unionByName(part)
+    return total
+
+
+def _from_cells(spark, path: str, n: int, d: DataFrame, kind: str) -> tuple[DataFrame, list[int]]:
+    """Products of the columns of cells whose frontier bucket is not quiet, and those buckets. The
+    bucket of the frontier stays in memory where its size allows, and each cell is read once."""
+    from .grid import read_grid
+
+    at = bucket_of(F.col("dx"), n, kind)
+    sizes = {r.k: r.c for r in d.groupBy(at.alias("k")).agg(F.count(F.lit(1)).alias("c")).collect()}  # n rows at most
+    total = None
+    for k, size in sorted(sizes.items()):
+        column = read_grid(spark, path, [k]).select(F.col("x").alias("rx"), F.col("y").alias("ry"))
+        front = d.where(at == k)
+        met = column.join(F.broadcast(front) if size <= BROADCAST_PAIRS else front.hint("shuffle_hash"), F.col("ry") == F.col("dx")).select(F.col("rx").alias("zx"), F.col("dy").alias("zy"))
+        total = met if total is None else total.unionByName(met)
+    return total, sorted(sizes)
+
+
 def _hubs(base: DataFrame, n: int) -> DataFrame:
     """Heads that alone hold more edges than a mean bucket: fewer than n, so few enough to send around."""
     mean = base.count() / n
@@ -83,27 +131,48 @@ def _salted_products(light: DataFrame, heavy: DataFrame, hubs: DataFrame, d: Dat
     rest = d.join(hub, F.col("dx") == F.col("hub"), "left_anti")
     own = d.join(hub, F.col("dx") == F.col("hub"), "left_semi").select("dx", "dy", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))).alias("ds")).repartition(n, "dx", "ds")
     met = heavy.join(own.hint("shuffle_hash"), (F.col("ry") == F.col("dx")) & (F.col("rs") == F.col("ds"))).select(F.col("rx").alias("zx"), F.col("dy").alias("zy"))
-    return _products(light, rest, "parallel", n, False, "").unionByName(met)
+    return _products(light, rest, "parallel", False).unionByName(met)
 
 
-def closure(e: DataFrame, n: int | None = None, mode: str = "parallel", hash_kind: str = "xxhash64", subdivide: int = 4, seed: Column | None = None, max_depth: int | None = None, with_distance: bool = False, until: Column | None = None) -> ClosureRun:
+def closure(e: DataFrame | None, n: int | None = None, mode: str = "parallel", hash_kind: str = "xxhash64", subdivide: int | None = None, seed: Column | None = None, max_depth: int | None = None, with_distance: bool = False, until: Column | None = None, memory: int | None = None, page: int = PAGE_BYTES, table: str | None = None, measured: bool = False) -> ClosureRun:
     """All pairs (x, y) with a path of one edge or more. `seed` filters the first frontier: on y
-    it is exact, since heads never change. `until` ends the loop once a pair meets it."""
+    it is exact, since heads never change. `until` ends the loop once a pair meets it. `table`
+    is a stored grid (`grid.save_grid`) instead of `e`, whose buckets are used as they are. Without
+    `n` the relation is counted, and the buckets are planned for `memory` bytes of a task; where
+    that cannot be, each bucket is divided in itself (the mode `subdivided` may also be told how often).
+    `measured` adds exchanges and scans of each round's plan to the rounds."""
+    from . import grid
+
     if mode not in MODES:
         raise ValueError(f"no mode {mode}")
+    if table is not None:
+        from pyspark.sql import SparkSession
+
+        spark = SparkSession.active() if e is None else e.sparkSession
+        n, e, mode = grid.buckets(spark, table), spark.table(table), "parallel"
     spark = e.sparkSession
-    n = n or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    n = 1 if mode == "central" else n * subdivide if mode == "subdivided" else n
-    run = ClosureRun(e)
+    session = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    divisions, grows = 1, n is None and mode == "parallel"
+    if n is None or mode == "subdivided" and subdivide is None:
+        planned, divisions = planned_buckets(e.count(), memory or task_memory(spark), session, page=page)
+        n = planned if n is None else n
+    n = 1 if mode == "central" else n * (subdivide or divisions if mode == "subdivided" else divisions)
+    run = ClosureRun(e, buckets=n)
     with loop_settings(spark):
-        base = e.select("x", "y").distinct()
-        rows = base.select(F.col("x").alias("rx"), F.col("y").alias("ry"))
+        rows = e.select(F.col("x").alias("rx"), F.col("y").alias("ry"))
+        base = e.select("x", "y")
+        if table is None:
+            base = base.distinct()
+            rows = base.select(F.col("x").alias("rx"), F.col("y").alias("ry"))
         if mode == "salted":
             hubs = _hubs(base, n)
             into = F.broadcast(hubs), F.col("ry") == F.col("hub")
             heavy = kept(rows.join(*into, "left_semi").withColumn("rs", F.pmod(F.xxhash64("rx"), F.lit(SALTS))).repartition(n, "ry", "rs"))
             rows = rows.join(*into, "left_anti")
-        r = kept(rows.repartition(n, "ry"))
+        if mode == "cells":
+            path = work_folder(spark, "cells")
+            grid.write_grid(base, path, n, hash_kind)
+        r = rows if table is not None else None if mode == "cells" else kept(rows.repartition(n, "ry"))
         first = base if seed is None else base.where(seed)
         d = kept(first.select(F.col("x").alias("dx"), F.col("y").alias("dy"), F.lit(1).alias("h")).repartition(n, "dx"))
         done, recent, number = None, [d], 1
@@ -117,36 +186,56 @@ def closure(e: DataFrame, n: int | None = None, mode: str = "parallel", hash_kin
                 break
             if until is not None and not d.select(F.col("dx").alias("x"), F.col("dy").alias("y")).where(until).isEmpty():
                 break
-            seen = done
-            for p in recent:
-                q = p.select(F.col("dx").alias("cx"), F.col("dy").alias("cy"), F.col("h").alias("ch"))
-                seen = q if seen is None else seen.unionByName(q)
+            if grows and new > n * FULL and n < session:  # the frontier has outgrown its buckets
+                n = run.buckets = min(session, max(2 * n, -(-new // FULL)))
+                r, d = kept(r.repartition(n, "ry")), kept(d.repartition(n, "dx"))
+                done, recent = kept(_reached(done, recent).repartition(n, "cx")), []
             if len(recent) >= COMPACT or mode in ("naive", "squaring"):
-                done = seen = kept(seen)
-                recent = []
+                done, recent = kept(_reached(done, recent)), []
+            seen = _reached(done, recent)
             if mode in ("naive", "squaring"):
                 front = seen.select(F.col("cx").alias("dx"), F.col("cy").alias("dy"))
                 left = r if mode == "naive" else seen.select(F.col("cx").alias("rx"), F.col("cy").alias("ry"))
                 z = left.join(front, F.col("ry") == F.col("dx")).select(F.col("rx").alias("zx"), F.col("dy").alias("zy"))
             elif mode == "salted":
                 z = _salted_products(r, heavy, hubs, d, n)
+            elif mode == "cells":
+                z, live = _from_cells(spark, path, n, d, hash_kind)
+                run.rounds[-1]["live_buckets"] = len(live)
             else:
-                z = _products(r, d, mode, n, new <= BROADCAST_PAIRS, hash_kind)
-            if mode != "rehash":
+                z = _products(r, d, mode, new <= BROADCAST_PAIRS)
+            if mode in ("cyclic", "ascending"):
+                z = _transferred(z, n, mode)
+            elif mode != "rehash":
                 z = z.repartition(n, "zx")
             z = z.distinct().join(seen.select("cx", "cy"), (F.col("zx") == F.col("cx")) & (F.col("zy") == F.col("cy")), "left_anti")
             number += 1
-            d = kept(z.select(F.col("zx").alias("dx"), F.col("zy").alias("dy"), F.lit(number).alias("h")))
+            z = z.select(F.col("zx").alias("dx"), F.col("zy").alias("dy"), F.lit(number).alias("h"))
+            if measured:
+                run.rounds[-1] |= dict(zip(("exchanges", "scans"), plan_counts(z), strict=True))
+            d = kept(z)
             recent.append(d)
             run.rounds[-1]["seconds"] = time.time() - began
-        out = done
-        for p in recent:
-            q = p.select(F.col("dx").alias("cx"), F.col("dy").alias("cy"), F.col("h").alias("ch"))
-            out = q if out is None else out.unionByName(q)
+        out = _reached(done, recent)
     run.pairs = out.select(F.col("cx").alias("x"), F.col("cy").alias("y"), *([F.col("ch").cast("long").alias("hops")] if with_distance else []))
     return run
 
 
+def _reached(done: DataFrame | None, recent: list[DataFrame]) -> DataFrame:
+    """All pairs so far: what was written as one frame, and the frontiers since."""
+    for p in recent:
+        q = p.select(F.col("dx").alias("cx"), F.col("dy").alias("cy"), F.col("h").alias("ch"))
+        done = q if done is None else done.unionByName(q)
+    return done
+
+
+def bucket_verdicts(d: DataFrame, n: int, column: str = "x", kind: str = "modulo") -> DataFrame:
+    """bucket, new pairs in it and whether it is quiet, for each of the n buckets of a frontier."""
+    own = d.groupBy(bucket_of(F.col(column), n, kind).cast("long").alias("b")).agg(F.count(F.lit(1)).alias("c"))
+    every = d.sparkSession.range(n).withColumnRenamed("id", "bucket")
+    return every.join(F.broadcast(own), F.col("bucket") == F.col("b"), "left").select("bucket", F.coalesce("c", F.lit(0)).alias("new_pairs"), F.col("c").isNull().alias("quiet"))
+
+
 def merge_closure(e: DataFrame, p: int = 4) -> DataFrame:
     """Local closures of p fragments (a power of two), fused two by two. A fusion starts from
     the pairs that cross sides and then prepends the side that was not prepended last, so
@@ -158,20 +247,29 @@ def merge_closure(e: DataFrame, p: int = 4) -> DataFrame:
     pairs = kept(local.select(F.col("x.f").alias("f"), F.col("x.x").alias("x"), F.col("y.y").alias("y")))
     while p > 1:
         sided = pairs.select(F.shiftright("f", 1).alias("f"), F.pmod("f", F.lit(2)).alias("s"), "x", "y")
-        known = kept(sided.select("f", "x", "y").distinct())
+        known, recent = kept(sided.select("f", "x", "y").distinct()), []
         left = sided.select(F.col("f").alias("lf"), F.col("s").alias("ls"), F.col("x").alias("lx"), F.col("y").alias("ly"))
         front = sided
         while True:
             z = left.join(front, (F.col("lf") == F.col("f")) & (F.col("ly") == F.col("x")) & (F.col("ls") != F.col("s"))).select("lf", F.col("ls").alias("s"), F.col("lx").alias("zx"), F.col("y").alias("zy")).distinct()
-            back = known.select(F.col("f").alias("kf"), F.col("x").alias("kx"), F.col("y").alias("ky"))
+            back = _joined(known, recent).select(F.col("f").alias("kf"), F.col("x").alias("kx"), F.col("y").alias("ky"))
             fresh = kept(z.join(back, (F.col("lf") == F.col("kf")) & (F.col("zx") == F.col("kx")) & (F.col("zy") == F.col("ky")), "left_anti").select(F.col("lf").alias("f"), "s", F.col("zx").alias("x"), F.col("zy").alias("y")))
             if fresh.isEmpty():
                 break
-            known, front = kept(known.unionByName(fresh.select("f", "x", "y").distinct())), fresh
-        pairs, p = known, p // 2
+            front = fresh
+            recent.append(fresh.select("f", "x", "y").distinct())
+            if len(recent) >= COMPACT:
+                known, recent = kept(_joined(known, recent)), []
+        pairs, p = kept(_joined(known, recent)), p // 2
     return pairs.select("x", "y").distinct()
 
 
+def _joined(first: DataFrame, more: list[DataFrame]) -> DataFrame:
+    for p in more:
+        first = first.unionByName(p)
+    return first
+
+
 def reach_to(e: DataFrame, targets: list, **options) -> DataFrame:
     """Pairs whose head is one of `targets`."""
     return closure(e, seed=F.col("y").isin(targets), **options).pairs
@@ -188,12 +286,19 @@ def is_reachable(e: DataFrame, x, y) -> bool:
     return not run.pairs.where((F.col("x") == F.lit(x)) & (F.col("y") == F.lit(y))).isEmpty()
 
 
-def extend_closure(c: DataFrame, new: DataFrame) -> DataFrame:
-    """The closure of a closed relation `c` and new edges. Paths that use new edges alternate
-    with pairs of `c`, so the new edges, extended by `c` on either side, are closed by themselves."""
+def added_pairs(c: DataFrame, new: DataFrame) -> DataFrame:
+    """Pairs that the closed relation `c` lacks once `new` edges arrive. Paths that use new edges
+    alternate with pairs of `c`, so the new edges, extended by `c` on either side, are closed by
+    themselves."""
     more = new.select("x", "y").distinct()
     around = more.unionByName(compose(c, more)).unionByName(compose(more, c)).unionByName(compose(compose(c, more), c)).distinct()
-    return c.select("x", "y").unionByName(closure(kept(around)).pairs).distinct()
+    old = c.select(F.col("x").alias("ox"), F.col("y").alias("oy"))
+    return closure(kept(around)).pairs.join(old, (F.col("x") == F.col("ox")) & (F.col("y") == F.col("oy")), "left_anti")
+
+
+def extend_closure(c: DataFrame, new: DataFrame) -> DataFrame:
+    """The closure of a closed relation `c` and new edges."""
+    return c.select("x", "y").unionByName(added_pairs(c, new))
 
 
 def closure_diff(a: DataFrame, b: DataFrame) -> DataFrame:

@@ -1,10 +1,15 @@
-"""The stored layout: both columns hashed by one function, and measures of how even it is."""
+"""The stored layout: both columns hashed by one function, and measures of how even it is.
+
+It is stored as a bucketed table (`save_grid`), which the default loop reads without an exchange,
+or as one folder of cells for each bucket of y (`write_grid`), of which a loop reads only those
+that are not quiet.
+"""
 
 from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .closure import bucket_of
 
@@ -16,8 +21,18 @@ def build_grid(e: DataFrame, n: int, kind: str = "modulo") -> DataFrame:
 
 
 def write_grid(e: DataFrame, path: str, n: int, kind: str = "modulo") -> None:
-    """n folders, one for each bucket of y, each sorted by bx so that row groups can be skipped."""
-    build_grid(e, n, kind).repartition(n, "by").sortWithinPartitions("by", "bx", "x").write.partitionBy("by").parquet(path)
+    """n folders, one for each bucket of y, each sorted by bx so that row groups can be skipped.
+    Cells are dealt by (bx, by), so a large bucket is written by several tasks."""
+    cells = e.select("x", "y", bucket_of(F.col("x"), n, kind).alias("bx"), bucket_of(F.col("y"), n, kind).alias("by"))
+    cells.repartition(n, "bx", "by").sortWithinPartitions("by", "bx", "x").write.partitionBy("by").parquet(path)
+
+
+def read_grid(spark: SparkSession, path: str, by: list[int] | None = None, bx: int | None = None) -> DataFrame:
+    """x, y, bx, by of stored cells: of the buckets `by` (other folders are not read), and of one
+    row of cells `bx` (row groups without it are skipped)."""
+    cells = spark.read.parquet(path)
+    cells = cells if by is None else cells.where(F.col("by").isin(by))
+    return cells if bx is None else cells.where(F.col("bx") == bx)
 
 
 def refine(grid: DataFrame, n: int) -> DataFrame:
@@ -56,14 +71,72 @@ def derived(e: DataFrame, c: DataFrame) -> DataFrame:
     return _derivations(e, c).groupBy("round").agg(F.count(F.lit(1)).alias("products"))
 
 
+def duplicates(e: DataFrame, c: DataFrame) -> DataFrame:
+    """round, products, new pairs of the next round, and products for each new pair (null in the
+    last round, which has none): what the removal of repeats and known pairs costs."""
+    new = c.groupBy((F.col("hops") - 1).alias("r")).agg(F.count(F.lit(1)).alias("new_pairs"))
+    own = derived(e, c).join(new, F.col("round") == F.col("r"), "left").select("round", "products", F.coalesce("new_pairs", F.lit(0)).alias("new_pairs"))
+    return own.withColumn("ratio", F.when(F.col("new_pairs") > 0, F.round(F.col("products") / F.col("new_pairs"), 6)))
+
+
+def crossing(e: DataFrame, c: DataFrame, n: int) -> DataFrame:
+    """round, tuples, those that leave the bucket that derives them, and the pairs of buckets with
+    a message between them."""
+    across = F.col("src") != F.col("dst")
+    return messages(e, c, n).groupBy("round").agg(F.sum("tuples").alias("tuples"), F.sum(F.when(across, F.col("tuples")).otherwise(0)).alias("crossing"), F.count_if(across).alias("messages"))
+
+
+def transfer_load(e: DataFrame, c: DataFrame, n: int, order: str) -> DataFrame:
+    """round, step, receivers, most senders of a receiver and most tuples that one receiver takes
+    in, when messages are sent in cyclic or ascending order: a step lasts as long as its busiest
+    receiver."""
+    step = F.pmod(F.col("dst") - F.col("src"), F.lit(n)) if order == "cyclic" else F.col("dst")
+    taken = messages(e, c, n).groupBy("round", step.cast("long").alias("step"), "dst").agg(F.count(F.lit(1)).alias("s"), F.sum("tuples").alias("t"))
+    return taken.groupBy("round", "step").agg(F.count(F.lit(1)).alias("receivers"), F.max("s").alias("senders"), F.max("t").alias("tuples"))
+
+
+def speedup(e: DataFrame, c: DataFrame, n: int) -> DataFrame:
+    """n, products of all buckets, of the busiest one, and their ratio: what n nodes gain."""
+    return imbalance(e, c, n).agg(F.lit(n).cast("long").alias("n"), F.sum("products").alias("products"), F.max("products").alias("busiest")).withColumn("speedup", F.round(F.col("products") / F.col("busiest"), 6))
+
+
+def bucket_bytes(c: DataFrame, n: int, pair: int = 16) -> DataFrame:
+    """bucket and the bytes of its pairs of 64-bit nodes, for a frontier or all that is reached."""
+    return placement(c, n).select("bucket", (F.col("pairs") * pair).alias("bytes"))
+
+
+def frontier_peak(e: DataFrame, c: DataFrame) -> DataFrame:
+    """edges, rounds, largest frontier and its ratio to the relation: memory is planned by it."""
+    sizes = c.groupBy("hops").agg(F.count(F.lit(1)).alias("k")).agg(F.count(F.lit(1)).alias("rounds"), F.max("k").alias("peak"))
+    return e.agg(F.count(F.lit(1)).alias("edges")).crossJoin(sizes).withColumn("ratio", F.round(F.col("peak") / F.col("edges"), 6))
+
+
 def messages(e: DataFrame, c: DataFrame, n: int) -> DataFrame:
     """Products that each bucket sends to each other one, by round; own ones included."""
     return _derivations(e, c).groupBy("round", bucket_of(F.col("ey"), n).cast("long").alias("src"), bucket_of(F.col("ex"), n).cast("long").alias("dst")).agg(F.count(F.lit(1)).alias("tuples"))
 
 
 def save_grid(e: DataFrame, table: str, n: int) -> None:
-    """A bucketed table: a loop over it needs no exchange of the stored relation."""
-    e.select("x", "y").write.bucketBy(n, "y").sortBy("y", "x").mode("overwrite").saveAsTable(table)
+    """A bucketed table of the distinct edges: a loop over it needs no exchange of the stored relation."""
+    e.select("x", "y").distinct().repartition(n, "y").write.bucketBy(n, "y").sortBy("y", "x").mode("overwrite").saveAsTable(table)
+
+
+def buckets(spark: SparkSession, table: str) -> int:
+    """The number of buckets of a stored grid."""
+    for r in spark.sql(f"DESCRIBE EXTENDED {table}").where("col_name = 'Num Buckets'").collect():
+        return int(r.data_type)
+    raise ValueError(f"{table} is not bucketed")
+
+
+def refine_grid(spark: SparkSession, table: str, into: str) -> int:
+    """Stores a grid again with twice the buckets. Each bucket splits in itself, in the task that
+    reads it, so nothing is exchanged. Returns the number of buckets."""
+    n = 2 * buckets(spark, table)
+    from ..plans.keep import setting
+
+    with setting(spark, "spark.sql.sources.bucketing.autoBucketedScan.enabled", "false"):
+        spark.table(table).select("x", "y").write.bucketBy(n, "y").sortBy("y", "x").mode("overwrite").saveAsTable(into)
+    return n
 
 
 def plan_buckets(pages: int, mem: int, f: float = 1.0, least: int = 1) -> int:

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from closure_engine.functions import cost
 from closure_engine.operators import closure as C, edges as E, grid
 from closure_engine.operators.components import components
+from closure_engine.plans import keep
 from closure_engine.plans.keep import written
 
 HAND = [(0, 1), (1, 2), (2, 3), (3, 1), (3, 4), (5, 6), (6, 4), (7, 7)]
@@ -62,12 +63,73 @@ def test_one_exchange_a_round(spark):
         r = C.kept(e.select(F.col("x").alias("rx"), F.col("y").alias("ry")).repartition(4, "ry"))
         d = C.kept(e.select(F.col("x").alias("dx"), F.col("y").alias("dy")).repartition(4, "dx"))
         seen = d.select(F.col("dx").alias("cx"), F.col("dy").alias("cy"))
-        z = C._products(r, d, "parallel", 4, True, "xxhash64").repartition(4, "zx").distinct()
+        z = C._products(r, d, "parallel", True).repartition(4, "zx").distinct()
         z = z.join(seen, (F.col("zx") == F.col("cx")) & (F.col("zy") == F.col("cy")), "left_anti")
         plan = z._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange ") == 1
 
 
+def test_stored_grid(spark):
+    rng = random.Random(9)
+    edges = [(rng.randrange(40), rng.randrange(40)) for _ in range(50)]
+    grid.save_grid(frame(spark, edges + edges[:5]), "grid_test", 3)
+    try:
+        run = C.closure(None, table="grid_test", measured=True)
+        assert pairs(run.pairs) == sorted(brute(edges)) and run.buckets == 3
+        # one exchange a round, that of the products, and one read of the stored relation
+        assert {(r["exchanges"], r["scans"]) for r in run.rounds} == {(1, 1)}
+        assert grid.refine_grid(spark, "grid_test", "grid_test_2") == grid.buckets(spark, "grid_test_2") == 6
+        assert pairs(C.closure(None, table="grid_test_2").pairs) == sorted(brute(edges))
+        with pytest.raises(ValueError):
+            spark.range(3).write.mode("overwrite").saveAsTable("grid_test_3")
+            grid.buckets(spark, "grid_test_3")
+    finally:
+        for name in ("grid_test", "grid_test_2", "grid_test_3"):
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
+
+
+def test_refinement_exchanges_nothing(spark):
+    grid.save_grid(frame(spark, HAND), "grid_plan", 2)
+    try:
+        with keep.setting(spark, "spark.sql.sources.bucketing.autoBucketedScan.enabled", "false"):
+            plan = spark.table("grid_plan").select("x", "y")._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan and "Bucketed: true" in plan
+    finally:
+        spark.sql("DROP TABLE grid_plan")
+
+
+def test_quiet_buckets_are_not_read(spark, tmp_path):
+    edges = [(8 * k, 8 * k + 8) for k in range(6)] + [(1, 9), (2, 3)]  # after a round only bucket 0 goes on
+    run = C.closure(frame(spark, edges), 8, "cells", hash_kind="modulo")
+    assert pairs(run.pairs) == sorted(brute(edges))
+    assert [r["live_buckets"] for r in run.rounds] == [3, 1, 1, 1, 1, 1]
+    grid.write_grid(frame(spark, HAND), str(tmp_path / "g"), 2)
+    assert sorted((r.x, r.y) for r in grid.read_grid(spark, str(tmp_path / "g"), [1], 0).collect()) == [(0, 1), (2, 3)]
+    verdicts = C.bucket_verdicts(frame(spark, [(0, 1), (2, 5), (3, 5)]), 4).collect()
+    assert sorted((r.bucket, r.new_pairs, r.quiet) for r in verdicts) == [(0, 1, False), (1, 0, True), (2, 1, False), (3, 1, False)]
+
+
+def test_buckets_are_planned(spark, monkeypatch):
+    assert C.planned_buckets(100, 1 << 30, 8) == (1, 1) and C.planned_buckets(10**6, 1 << 30, 8)[0] == 8
+    n, k = C.planned_buckets(10**9, 1 << 27, 8)  # 64 GB of pairs, 128 MB a task: no n fits at once
+    assert k > 1 and 10**9 * C.PAIR_BYTES / (n * k) <= 1 << 27
+    monkeypatch.setattr(C, "FULL", 10)
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    chain = [(i, i + 1) for i in range(40)]
+    run = C.closure(frame(spark, chain))
+    assert run.buckets == int(before) and pairs(run.pairs) == sorted(brute(chain))
+
+
+def test_transfer_orders(spark):
+    e = C.kept(frame(spark, HAND))
+    c = C.kept(C.closure(e, 2, with_distance=True).pairs)
+    total = {r["round"]: r.products for r in grid.derived(e, c).collect()}
+    for order in ("cyclic", "ascending"):
+        rows = grid.transfer_load(e, c, 4, order).collect()
+        assert all(r.senders == 1 for r in rows) if order == "cyclic" else all(r.receivers == 1 for r in rows)
+        assert all(r.tuples * r.receivers <= total[r["round"]] for r in rows if order == "ascending")
+
+
 def test_selections_and_extension(spark):
     e, all_ = frame(spark, HAND), brute(HAND)
     assert pairs(C.reach_to(e, [4])) == sorted(p for p in all_ if p[1] == 4)
@@ -104,14 +166,17 @@ def test_grid_and_models(spark):
 
 
 def test_stream(spark, tmp_path):
-    from closure_engine.streaming.incremental import maintain, stream_edges
+    from closure_engine.streaming.incremental import current, maintain, stream_edges
 
     for k in range(0, 8, 4):
         frame(spark, HAND[k : k + 4]).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     q = maintain(stream_edges(spark, str(tmp_path / "in")), str(tmp_path / "out"), str(tmp_path / "ck")).trigger(availableNow=True).start()
     q.awaitTermination()
-    last = max(int(p.name[2:]) for p in (tmp_path / "out").iterdir())
-    assert pairs(spark.read.parquet(str(tmp_path / f"out/v={last}"))) == sorted(brute(HAND))
+    out = str(tmp_path / "out")
+    assert pairs(current(spark, out)) == sorted(brute(HAND))
+    assert pairs(current(spark, out, 1)) == sorted(brute(HAND[:4]))
+    with pytest.raises(FileNotFoundError):
+        current(spark, out, 9)
 
 
 def test_entry_names():
