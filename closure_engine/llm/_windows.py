@@ -273,6 +273,14 @@ def pieces(e, spec: Spec):
     return which, lo, hi, at - p * step, at - (p + 1) * step + 1 + spec.size, p
 
 
+def _coded(text: np.ndarray, spec: Spec) -> tuple[np.ndarray, np.ndarray]:
+    """Word hashes as places in a list of different ones, sent as differences; bytes as they are."""
+    if not spec.words:
+        return text[:0], text
+    known, place = np.unique(text, return_inverse=True)
+    return np.diff(known, prepend=_U(0)), place.astype(np.uint32)
+
+
 def _contents(docs: DataFrame, spec: Spec, count: int, wanted, many) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast((wanted, many))
 
@@ -297,7 +305,8 @@ def _contents(docs: DataFrame, spec: Spec, count: int, wanted, many) -> DataFram
             g = own[edge[r] : edge[r + 1]]
             o = ragged(at[g], many[g])
             names, one, index = np.unique(uid[o], return_index=True, return_inverse=True)
-            found.append((r, pack(key[g], content[g], cnt[g].astype(np.uint16), many[g].astype(np.uint32), text[ragged(start[g], cnt[g] + spec.size - 1)], names, ident[o][one], index.astype(np.uint32), lo[o].astype(np.uint32))))
+            own_text = text[ragged(start[g], cnt[g] + spec.size - 1)]
+            found.append((r, pack(key[g], content[g], cnt[g].astype(np.uint16), many[g].astype(np.uint32), *_coded(own_text, spec), names, ident[o][one], index.astype(np.uint32), lo[o].astype(np.uint32))))
         yield _rows(ENTRIES, found)
 
     def work(batches):
@@ -352,7 +361,8 @@ def _search(sent: DataFrame, spec: Spec, count: int, find: Callable) -> DataFram
                 if kind == MARKS:
                     yield _rows(MARKS, [(r, raw)])
                     continue
-                key, content, cnt, many, text, names, idents, index, lo = unpack(raw)
+                key, content, cnt, many, known, text, names, idents, index, lo = unpack(raw)
+                text = np.cumsum(known)[text] if spec.words else text
                 cnt, size = cnt.astype(np.int64), cnt.astype(np.int64) + spec.size - 1
                 heads.append([key, content, cnt, base + np.cumsum(size) - size, many.astype(np.int64)])
                 places.append([names[index], idents[index], lo])
