@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import decontamination, fm_dedup, lm_scoring, ngram_join, packing, pii, quality_rules, suffix_dedup, token_files, toxicity
+from . import decontamination, fm_dedup, lm_scoring, ngram_join, oracles, packing, pii, quality_rules, suffix_dedup, token_files, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,7 +24,8 @@ def op3_decontamination(spark, sf_dir):
 
 
 def op4_lm_scoring(spark, sf_dir):
-    return lm_scoring.score_corpus(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+    scored = lm_scoring.score_corpus(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+    return scored.select("doc_id", "n_words", *[F.round(c, 6).alias(c) for c in ("target_loss", "background_loss", "difference")])
 
 
 def op5_packing(spark, sf_dir):
@@ -59,4 +60,4 @@ def queries():
 
 
 def oracle_sql():
-    return {}
+    return {"op1_pii": oracles.OP1, "op2_ngram_join": oracles.OP2, "op4_lm_scoring": oracles.OP4, "op6_suffix_dedup": oracles.OP6, "op9_fm_dedup": oracles.OP9}
