@@ -8,7 +8,7 @@ The models are fitted on the driver, on a bounded sample of labelled rows: at mo
 those with the lowest hash of the id. Every document is scored. Null text: no words, so only
 intercepts count. Null labels or ids are not used for training; a document that repeats is
 scored each time. Without labelled rows of both classes a label's probability is its share (0
-without rows) and nothing is rejected. Empty table: empty result. Extra columns are ignored.
+without rows) and nothing is rejected; nor where no threshold has half of its rejections right. Empty table: empty result. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,6 +24,9 @@ from ._text import blocks, column, words
 BITS = 20
 FOLDS = 5
 MAX_ROWS = 6_000
+#: Share of out-of-fold rejections that must be right; labels from which no such model can be
+#: fitted (very few, or noise) reject nothing.
+PRECISION = 0.5
 CHAIN = ("low_quality", "toxic")
 
 
@@ -127,15 +130,19 @@ class Chain:
         return out
 
 
-def _cut(p: np.ndarray, y: np.ndarray) -> float:
-    """The threshold with the best F1 on out-of-fold probabilities, in the middle of its gap."""
+def _cut(p: np.ndarray, y: np.ndarray, precision: float = PRECISION) -> float:
+    """The threshold with the best F1 on out-of-fold probabilities, in the middle of its gap, of
+    those at which `precision` is reached; over 1 where it never is."""
     if not 0 < y.sum() < len(y):
         return 1.1
     order = np.argsort(-p, kind="stable")
-    hits = np.cumsum(y[order])
-    f1 = 2 * hits / (np.arange(1, len(y) + 1) + y.sum())
+    hits, taken = np.cumsum(y[order]), np.arange(1, len(y) + 1)
+    f1 = 2 * hits / (taken + y.sum())
+    f1[hits < precision * taken] = -1
     f1[:-1][p[order][:-1] == p[order][1:]] = -1  # ties fall on one side
     k = int(np.argmax(f1))
+    if f1[k] < 0:
+        return 1.1
     return float((p[order][k] + (p[order][k + 1] if k + 1 < len(p) else 0.0)) / 2)
 
 

@@ -85,8 +85,9 @@ def test_pii(docs, rows, empty):
     assert pii.find(empty).count() == 0 and pii.sanitise(empty).count() == 0
 
 
-def disclosed(rows):
-    """All spans of each text by the definition: documents counted one by one."""
+def spans_of(rows):
+    """All spans (start, kind number, stop, kind, what stands for it) of each text by the
+    definition: documents counted one by one."""
     import regex
 
     term = regex.compile(r"[\p{L}\p{N}]{4,}")
@@ -101,18 +102,31 @@ def disclosed(rows):
     out = []
     for text, es in zip(texts, ents):
         base = base_spans(text)
-        spans = [(a, k, z, kind) for a, k, z, kind in base]
+        spans = [(a, k, z, kind, f"[{kind.upper()}]") for a, k, z, kind in base]
         for m in term.finditer(text) if es else ():
             t, most = m[0].lower(), -1.0
             for e in es:
                 known = np.log(len(texts) / n_ent[e])
                 most = max(most, (np.log(both[e, t] / (n_term[t] + 1.0)) + known) / known if known > 0 else 0.0)
             if most >= 0.85 and not any(a < m.end() and z > m.start() for a, _, z, _ in base):
-                spans.append((m.start(), 4, m.end(), "term"))
-        out.append(",".join(f"{kind}:{a}:{z}" for a, _, z, kind in sorted(spans)))
+                form = "NUMBER" if regex.fullmatch(r"\p{N}+", m[0]) else "CODE" if regex.search(r"\p{N}", m[0]) else "NAME" if regex.match(r"\p{Lu}", m[0]) else "TERM"
+                spans.append((m.start(), 4, m.end(), "term", "" if most >= 0.95 else f"[{form}]"))
+        out.append(sorted(spans))
     return out
 
 
+def disclosed(rows):
+    return [",".join(f"{kind}:{a}:{z}" for a, _, z, kind, _ in x) for x in spans_of(rows)]
+
+
+def sanitised(text, spans):
+    out, at = "", 0
+    for a, _, z, _, instead in spans:
+        out += text[at:a] + instead if a >= at else ""
+        at = max(at, z)
+    return out + text[at:]
+
+
 @pytest.mark.parametrize("table_", ["odd", "sf0.001"])
 def test_pii_terms_are_those_that_disclose(spark, docs, rows, table_):
     if table_ != "odd":
@@ -128,8 +142,14 @@ def test_pii_terms_are_those_that_disclose(spark, docs, rows, table_):
         assert r.n_term == r.spans.count("term:") and r.n_spans == len(r.spans.split(",")) - (not r.spans)
     assert {i: sorted(x) for i, x in got.items()} == {i: sorted(x) for i, x in want.items()}
     assert sum(r.n_term for r in found) > 0
-    clean = {r.doc_id: r.text for r in pii.sanitise(docs).collect()}
-    assert all(clean[i] == t for (i, t), s in zip(own, disclosed(own)) if not s)
+    texts = collections.defaultdict(list)
+    for (i, t), s in zip(own, spans_of(own)):
+        texts[i].append(t if t is None else sanitised(t, s))
+        assert s or texts[i][-1] == t
+    clean = collections.defaultdict(list)
+    for r in pii.sanitise(docs).collect():
+        clean[r.doc_id].append(r.text)
+    assert {i: sorted(x, key=str) for i, x in clean.items()} == {i: sorted(x, key=str) for i, x in texts.items()}
 
 
 def test_pii_classes_and_removal(spark):
@@ -205,26 +225,32 @@ def local(a, b):
     return best
 
 
-def test_decontamination_of_whole_tables(spark):
-    """Every document with every item whose 4-grams it shares, aligned over the whole text. Windows
-    hold all of an item around a seed, so their best score is that of the whole text or a part of
-    it that has no seed and stays under the threshold."""
-    folder = "/root/testdata/sf0.01"
-    docs_, bench = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/benchmark.parquet")
+def leaked(docs_, bench):
+    """doc_id: (number of items, best item and its similarity). Every document with every item whose
+    4-grams it shares, aligned over the whole text. The operator's windows hold all of an item around a
+    seed, so their best score is that of the whole text or of a part without a seed, which stays
+    under the threshold."""
     runs = lambda t: re.findall(r"[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+", lower(t))
-    items = {r[0]: runs(r[1]) for r in bench.select("item_id", "text").collect()}
+    items = {i: runs(t) for i, t in bench}
     seeds = collections.defaultdict(set)
     for i, w in items.items():
         for k in range(len(w) - min(4, len(w)) + 1):
             seeds[tuple(w[k : k + 4])].add(i)
-    want = {}
-    for r in docs_.collect():
-        w = runs(r.text)
+    out = {}
+    for doc, text in docs_:
+        w = runs(text)
         near = set().union(*(seeds.get(tuple(w[k : k + n]), ()) for n in range(1, 5) for k in range(len(w) - n + 1)))
         found = {i: local(items[i], w) / (2 * len(items[i])) for i in near}
         found = {i: s for i, s in found.items() if s >= decontamination.THRESHOLD}
         if found:
-            want[r.doc_id] = (len(found), max(found.items(), key=lambda x: (x[1], -x[0])))
+            out[doc] = (len(found), max(found.items(), key=lambda x: (x[1], -x[0])))
+    return out
+
+
+def test_decontamination_of_whole_tables(spark):
+    folder = "/root/testdata/sf0.01"
+    docs_, bench = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/benchmark.parquet").select("item_id", "text")
+    want = leaked([(r.doc_id, r.text) for r in docs_.collect()], bench.collect())
     got = {r.doc_id: (r.n_items, (r.best_item, r.similarity)) for r in decontamination.contaminated(docs_, bench).collect()}
     assert want and got == want
 
@@ -589,6 +615,13 @@ def test_toxicity_held_out(spark, empty):
     assert toxicity.score(docs_, none).where("rejected").count() == 0 and toxicity.score(empty, chain).count() == 0
 
 
+def test_labels_without_signal_reject_nothing():
+    rng = np.random.default_rng(1)
+    p, y = rng.random(300), (rng.random(300) < 0.1).astype(float)
+    assert toxicity._cut(np.round(p, 1), y) == 1.1 and toxicity._cut(p, np.zeros(300)) == 1.1
+    assert 0.6 < toxicity._cut(p, (p > 0.7).astype(float)) < 0.75
+
+
 def test_chain_feeds_out_of_fold_probabilities():
     """Each link against the same fits made one by one: inputs of the second link are the first
     one's predictions for rows that it was not fitted on."""
