@@ -140,9 +140,13 @@ def test_selections_and_extension(spark):
     assert sorted(r.node for r in C.cycle_nodes(C.closure(e, 2).pairs).collect()) == [1, 2, 3, 7]
 
 
-def test_components(spark):
+@pytest.mark.parametrize("hub", [500, 2])
+def test_components(spark, hub, monkeypatch):
+    from closure_engine.operators import components as module
+
+    monkeypatch.setattr(module, "HUB", hub)
     rng = random.Random(2)
-    edges = [(rng.randrange(200), rng.randrange(200)) for _ in range(120)] + [(None, 1), (5, 5)]
+    edges = [(rng.randrange(200), rng.randrange(200)) for _ in range(120)] + [(None, 1), (5, 5)] + [(150, 300 + k) for k in range(30)]
     got = {r.node: r.root for r in components(spark.createDataFrame(edges, "a bigint, b bigint"), written).collect()}
     root = {n: n for e in edges if None not in e and e[0] != e[1] for n in e}
     for _ in range(200):
