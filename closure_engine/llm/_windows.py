@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from ._anchors import entries
 from ._text import Block, blocks, byte_codes, column, mix, rolling, words
-from ._work import materialise, shards
+from ._work import materialise, scratch, shards
 
 _U = np.uint64
 HELD = 1 << 20
@@ -418,8 +418,9 @@ def repeats(docs: DataFrame, spec: Spec, find: Callable) -> DataFrame:
     of their repeated parts; a part is marked in the occurrences whose id is over `floor`, or in
     all of them where that is None."""
     count = shards(docs.sparkSession)
-    met = materialise(_meet(_entries(docs, spec, count), spec, count), "met")
-    wanted, many = (bitmap(met.where(F.col("kind") == k)) for k in (ASKED, MANY_KEYS))
+    with scratch(docs.sparkSession):
+        met = materialise(_meet(_entries(docs, spec, count), spec, count), "met")
+        wanted, many = (bitmap(met.where(F.col("kind") == k)) for k in (ASKED, MANY_KEYS))
     return _search(_contents(docs, spec, count, wanted, many), spec, count, find).where(F.col("kind") == MARKS)
 
 

@@ -23,7 +23,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from ._work import materialise
+from ._work import materialise, scratch
 
 #: The base patterns. Beside the stated ones they hold what keeps a search linear
 #: (possessive repeats, and starts at the head of a run or where the last match ended).
@@ -154,10 +154,11 @@ def term_spans(holders: DataFrame, met: DataFrame, disclosing: DataFrame) -> Dat
 
 def _with_spans(docs: DataFrame, base: DataFrame, text_col: str, generalise: float = GENERALISE, remove: float = REMOVE, prior: float = PRIOR) -> DataFrame:
     """`base` (with `_pii_base` and `_pii_key`) and `_pii_spans`, base and added ones."""
-    held = base.where(F.size("_pii_base") > 0)
-    holders = materialise(held.groupBy(F.col("_pii_key").alias("key")).agg(F.count(F.lit(1)).alias("copies"), F.first("_pii_text").alias("text"), F.first("_pii_base").alias("spans")), "holders")
-    met = materialise(meetings(docs, holders, generalise, prior, text_col), "meetings")
-    added = materialise(term_spans(holders, met, disclosing_terms(met, generalise, remove, prior)), "terms")
+    with scratch(docs.sparkSession):
+        held = base.where(F.size("_pii_base") > 0)
+        holders = materialise(held.groupBy(F.col("_pii_key").alias("key")).agg(F.count(F.lit(1)).alias("copies"), F.first("_pii_text").alias("text"), F.first("_pii_base").alias("spans")), "holders")
+        met = materialise(meetings(docs, holders, generalise, prior, text_col), "meetings")
+        added = materialise(term_spans(holders, met, disclosing_terms(met, generalise, remove, prior)), "terms", lasting=True)
     salted = added.select(F.col("key").alias("_pii_k"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("_pii_s"), F.col("added").alias("_pii_added"))
     dealt = base.withColumn("_pii_salt", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(SALTS)).cast("int"))
     both = dealt.join(salted.hint("merge"), (F.col("_pii_key") == F.col("_pii_k")) & (F.col("_pii_salt") == F.col("_pii_s")), "left")

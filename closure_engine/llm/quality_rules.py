@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ._text import blocks, column, covered, grams, mix, repeated, sums, words
-from ._work import materialise
+from ._work import materialise, scratch
 
 BUCKETS = 16_384
 #: Share of the trusted documents that may fall below the threshold.
@@ -152,9 +152,10 @@ def quality_verdicts(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS,
     """Every document with its rule counts, score and verdict `kept`. The threshold is the
     `loss` quantile of the held-out scores of all trusted documents that pass the rules, so it
     holds alike for documents that no label names."""
-    trusted = materialise(trusted_ids(labels), "trusted")
-    scored = materialise(quality_metrics(docs, log_ratios(corpus_counts(docs, trusted, buckets))), "quality")
-    held = of_trusted(scored.where("not base_failed").select(F.col("doc_id").alias("_id"), "held_out"), trusted).select("held_out")
-    cut = quantile(held, loss)
+    with scratch(docs.sparkSession):
+        trusted = materialise(trusted_ids(labels), "trusted")
+        scored = materialise(quality_metrics(docs, log_ratios(corpus_counts(docs, trusted, buckets))), "quality", lasting=True)
+        held = of_trusted(scored.where("not base_failed").select(F.col("doc_id").alias("_id"), "held_out"), trusted).select("held_out")
+        cut = quantile(held, loss)
     verdict = F.lit(True) if cut is None else F.col("score") >= F.lit(cut)
     return scored.withColumn("threshold", F.lit(cut).cast("double")).withColumn("kept", ~F.col("base_failed") & verdict).drop("held_out")

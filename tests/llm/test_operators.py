@@ -419,6 +419,20 @@ def test_least_and_null_ids_in_files(spark, tmp_path):
     assert sorted(r.doc_id for r in got) == [-(2**63), 2**63 - 1]
 
 
+def test_tables_that_a_result_does_not_read_are_removed(spark, docs, tmp_path, monkeypatch):
+    from closure_engine.llm import _work
+
+    monkeypatch.setattr(_work, "shared_dir", lambda _: f"file://{tmp_path}")
+    left = lambda: sorted(p.name.split("-")[0] for p in tmp_path.iterdir() if "-" in p.name)
+    linked = ngram_join.link(docs)
+    assert left() == ["named", "postings"]
+    with _work.scratch(spark):
+        n = linked.count()
+        assert pii.find(docs).count() == n and suffix_dedup.remove_repeats(docs, 50).count() == n
+        assert left() == ["base", "named", "postings", "terms"]
+    assert left() == ["named", "postings"]
+
+
 def test_damage_and_fetch(spark, docs, tmp_path):
     manifest = token_files.write_tokens(docs, f"file://{tmp_path}/t", files=2)
     got = token_files.fetch(manifest, spark.createDataFrame([(101,), (135,)], "doc_id long")).collect()
