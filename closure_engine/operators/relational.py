@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
 from ..sources.tables import load
@@ -150,6 +152,88 @@ def _arrays(s, d):
     return v.select("vec_id", F.size("embedding").cast("bigint").alias("width"), F.size(up).cast("bigint").alias("above"), F.aggregate(F.transform("embedding", lambda a: F.floor(a * 1000).cast("bigint")), F.lit(0).cast("bigint"), lambda a, b: a + b).alias("total"), F.array_position(F.col("embedding"), F.array_max("embedding")).cast("bigint").alias("peak"))
 
 
+def _offset(s, d):
+    return load(s, d, "orders").select("o_orderkey", "o_orderdate").orderBy("o_orderdate", "o_orderkey").offset(20).limit(30).select("o_orderkey")
+
+
+def _sorted_within(s, d):
+    """The first order of each customer, by the place of rows in sorted partitions: no total sort."""
+    own = load(s, d, "orders").select("o_custkey", "o_orderkey", "o_orderdate").repartition("o_custkey").sortWithinPartitions("o_custkey", "o_orderdate", "o_orderkey")
+    return own.withColumn("at", F.monotonically_increasing_id()).groupBy("o_custkey").agg(F.min_by("o_orderkey", "at").alias("first"))
+
+
+def _union(s, d):
+    return _set("unionByName")(s, d).distinct()
+
+
+def _math(s, d):
+    k, size = F.col("p_partkey"), F.col("p_size").cast("bigint")
+    return load(s, d, "part").select(
+        "p_partkey", F.pmod(-k, F.lit(7)).alias("left_over"), F.abs(F.lit(20) - size).alias("away"), F.round(F.sqrt("p_retailprice"), 6).alias("root"),
+        F.floor(F.log2(k + 1) + 1e-9).alias("level"), F.ceil(size / 8).alias("eighths"), F.greatest(size, F.lit(10), F.lit(None).cast("bigint")).alias("most"), F.least(size, F.lit(10)).alias("least"),
+        F.shiftright(k, 2).alias("parent"), k.bitwiseAND(F.lit(1)).alias("side"), k.bitwiseXOR(size).alias("mixed"))
+
+
+def _maps(s, d):
+    """The types of a user's events with their counts, as a map, and what is asked of it."""
+    pairs = load(s, d, "events").groupBy("user_id", "event_type").agg(_count())
+    maps = pairs.groupBy("user_id").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("event_type", "n")))).alias("m"), F.max(F.struct("n", "event_type")).alias("top"))
+    whole = F.map_from_arrays(F.map_keys("m"), F.transform(F.map_values("m"), lambda n: n * 10))
+    return maps.select(
+        "user_id", F.array_join(F.array_sort(F.map_keys("m")), ",").alias("types"), F.size("m").cast("bigint").alias("different"), F.coalesce(F.try_element_at("m", F.lit("click")), F.lit(0)).alias("clicks"),
+        F.aggregate(F.map_values(whole), F.lit(0).cast("bigint"), lambda a, n: a + n).alias("tenfold"), F.size(F.map_filter("m", lambda k, n: n > 1)).cast("bigint").alias("repeated"), F.col("top.event_type").alias("commonest"))
+
+
+def _array_functions(s, d):
+    """Each customer's orders as an array, sliced, zipped, exploded and put together again."""
+    o = load(s, d, "orders").groupBy("o_custkey").agg(F.sort_array(F.collect_list("o_orderkey")).alias("k"))
+    zipped = o.select("o_custkey", F.arrays_zip(F.slice("k", 1, F.size("k") - 1).alias("x"), F.slice("k", 2, F.size("k")).alias("y")).alias("p"), F.array_contains("k", F.lit(4)).alias("has"), F.zip_with("k", F.reverse("k"), lambda a, b: a * b).alias("z"))
+    return zipped.select("o_custkey", "has", F.aggregate("z", F.lit(0).cast("bigint"), lambda a, n: a + n).alias("crossed"), F.explode_outer("p").alias("p")).select("o_custkey", "has", "crossed", F.col("p.x").alias("x"), F.col("p.y").alias("y"))
+
+
+def mixed(column: Column) -> Column:
+    """A 64-bit id's hash by a vectorised Arrow function: what built-in ones cannot express."""
+
+    @F.arrow_udf("bigint")
+    def mix(ids: pa.Array) -> pa.Array:
+        import pyarrow.compute as pc
+
+        low = pc.bit_wise_and(pc.multiply(ids, 2654435761), pa.scalar(0xFFFFFFFF, pa.int64()))
+        return pc.bit_wise_xor(low, pc.shift_right(low, 15))
+
+    return mix(column)
+
+
+def _arrow_scalar(s, d):
+    return load(s, d, "part").select("p_partkey", mixed(F.col("p_partkey")).alias("mixed"))
+
+
+def _grouped_aggregate(s, d):
+    """A grouped aggregate in Arrow: the line numbers of a return flag as bits."""
+
+    @F.pandas_udf("bigint")
+    def bits(numbers: pd.Series) -> int:
+        return sum(1 << int(k) for k in set(numbers.dropna()))
+
+    return load(s, d, "lineitem").select("l_returnflag", "l_linenumber").distinct().groupBy("l_returnflag").agg(bits("l_linenumber").alias("bits"))
+
+
+def edge_pairs(paths: DataFrame, array: str) -> DataFrame:
+    """x, y of neighbours in arrays of nodes, by a table function."""
+
+    class Pairs:
+        def eval(self, path):
+            yield from zip(path or [], (path or [])[1:])
+
+    walk = F.udtf(Pairs, returnType="x bigint, y bigint", useArrow=True)
+    return paths.lateralJoin(walk(F.col(array).outer())).select("x", "y")
+
+
+def _path_edges(s, d):
+    t = load(s, d, "conversations").groupBy("conv_id").agg(F.transform(F.sort_array(F.collect_list("turn")), lambda k: F.col("conv_id") * 1000 + k).alias("path"))
+    return edge_pairs(t, "path")
+
+
 _JOIN = "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment"
 _OUTER = "SELECT c_nationkey, o_orderstatus, count(*) AS n FROM customer {how} JOIN orders ON c_custkey = o_custkey GROUP BY c_nationkey, o_orderstatus"
 _HALF = "SELECT c_custkey FROM customer WHERE {no} EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"
@@ -187,4 +271,13 @@ RELATIONAL: dict[str, tuple[Query, str]] = {
     "dates": (_dates, "SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m') AS month, strftime(o_orderdate + INTERVAL 3 MONTH, '%Y-%m') AS due, count(*) AS n, max(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE))) AS days FROM orders GROUP BY 1, 2"),
     "json": (_json, "SELECT event_type, CAST(sum(CAST(props ->> '$.k' AS BIGINT)) AS BIGINT) AS total, max(CAST(props ->> '$.k' AS BIGINT)) AS most FROM events GROUP BY event_type"),
     "arrays": (_arrays, "SELECT vec_id, len(embedding) AS width, len(list_filter(embedding, lambda a: a > 0)) AS above, CAST(list_sum(list_transform(embedding, lambda a: CAST(floor(a * 1000) AS BIGINT))) AS BIGINT) AS total, CAST(list_position(embedding, list_max(embedding)) AS BIGINT) AS peak FROM embeddings"),
+    "offset": (_offset, "SELECT o_orderkey FROM orders ORDER BY o_orderdate, o_orderkey LIMIT 30 OFFSET 20"),
+    "sorted_within": (_sorted_within, "SELECT o_custkey, arg_min(o_orderkey, (o_orderdate, o_orderkey)) AS first FROM orders GROUP BY o_custkey"),
+    "set_union": (_union, _SET.format(kind="UNION")),
+    "math": (_math, "SELECT p_partkey, (7 - p_partkey % 7) % 7 AS left_over, abs(20 - CAST(p_size AS BIGINT)) AS away, round(sqrt(p_retailprice), 6) AS root, CAST(floor(log2(p_partkey + 1) + 1e-9) AS BIGINT) AS level, CAST(ceil(p_size / 8) AS BIGINT) AS eighths, CAST(greatest(p_size, 10) AS BIGINT) AS most, CAST(least(p_size, 10) AS BIGINT) AS least, p_partkey >> 2 AS parent, p_partkey & 1 AS side, xor(p_partkey, CAST(p_size AS BIGINT)) AS mixed FROM part"),
+    "maps": (_maps, "SELECT user_id, string_agg(event_type, ',' ORDER BY event_type) AS types, count(*) AS different, CAST(sum(CASE WHEN event_type = 'click' THEN n ELSE 0 END) AS BIGINT) AS clicks, CAST(10 * sum(n) AS BIGINT) AS tenfold, count(*) FILTER (n > 1) AS repeated, arg_max(event_type, (n, event_type)) AS commonest FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY user_id, event_type) GROUP BY user_id"),
+    "array_functions": (_array_functions, "WITH o AS (SELECT o_custkey, list(o_orderkey ORDER BY o_orderkey) AS k FROM orders GROUP BY o_custkey), c AS (SELECT o_custkey, list_contains(k, 4) AS has, CAST(list_sum(list_transform(range(1, len(k) + 1), lambda i: k[i] * k[len(k) + 1 - i])) AS BIGINT) AS crossed, k, unnest(range(1, greatest(len(k), 2))) AS i FROM o) SELECT o_custkey, has, crossed, CASE WHEN len(k) > 1 THEN k[i] END AS x, k[i + 1] AS y FROM c"),
+    "arrow_scalar": (_arrow_scalar, "SELECT p_partkey, xor((p_partkey * 2654435761) & 4294967295, ((p_partkey * 2654435761) & 4294967295) >> 15) AS mixed FROM part"),
+    "grouped_aggregate": (_grouped_aggregate, "SELECT l_returnflag, bit_or(CAST(1 AS BIGINT) << CAST(l_linenumber AS BIGINT)) AS bits FROM lineitem GROUP BY l_returnflag"),
+    "path_edges": (_path_edges, "SELECT x, y FROM (SELECT conv_id * 1000 + turn AS x, lead(conv_id * 1000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS y FROM conversations) WHERE y IS NOT NULL"),
 }

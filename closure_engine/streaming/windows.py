@@ -30,6 +30,20 @@ def first_seen(df: DataFrame, ts: str, key: str, late: str) -> DataFrame:
     return df.withWatermark(ts, late).dropDuplicatesWithinWatermark([key])
 
 
+def enriched(stream: DataFrame, table: DataFrame, key: str, how: str = "left") -> DataFrame:
+    """Rows of a stream with the columns of a table that does not change, met by `key`."""
+    return stream.join(table, key, how)
+
+
+def met_within(a: DataFrame, b: DataFrame, key: str, ts: str, within: str, late: str) -> DataFrame:
+    """Pairs of rows of two streams with one key, the second no earlier than the first and no more
+    than `within` later. `b` has its columns named `b_<name>` in the result. State is kept only as
+    long as the watermarks allow a partner."""
+    right = b.select([F.col(c).alias(f"b_{c}") for c in b.columns]).withWatermark(f"b_{ts}", late)
+    near = F.expr(f"{key} = b_{key} AND b_{ts} >= {ts} AND b_{ts} <= {ts} + INTERVAL {within}")
+    return a.withWatermark(ts, late).join(right, near)
+
+
 def next_edges_stream(df: DataFrame, key: str, ts: str, node: str, gap_seconds: float, late: str) -> DataFrame:
     """Edges from each row of a key to its next one within the gap, as rows arrive. State is the last
     row of each key, and leaves once the watermark is a gap beyond it. Rows that arrive out of order

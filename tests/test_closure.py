@@ -203,3 +203,26 @@ def test_more_stream_operators(spark, tmp_path):
     q = windows.next_edges_stream(stream, "k", "ts", "v", 2 * 3600, "1 day").writeStream.format("memory").queryName("following").outputMode("append").option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start()
     q.awaitTermination()
     assert pairs(spark.table("following")) == [(k, k + 3) for k in range(9)]
+
+
+def test_stream_joins_and_output_modes(spark, tmp_path):
+    from closure_engine.streaming import windows
+
+    rows = [(k % 3, f"2024-01-01 0{k // 2}:{30 * (k % 2):02d}:00", k) for k in range(12)]
+    t = spark.createDataFrame(rows, "k bigint, ts string, v bigint").withColumn("ts", F.to_timestamp("ts"))
+    for part in (t.where("v < 6"), t.where("v >= 6")):
+        part.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    read = lambda: spark.readStream.schema(t.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+
+    def run(df, name, mode):
+        df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start().awaitTermination()
+        return [tuple(r) for r in spark.table(name).collect()]
+
+    named = spark.createDataFrame([(0, "none"), (1, "one")], "k bigint, name string")
+    assert sorted(run(windows.enriched(read(), named, "k").select("v", "name"), "enriched", "append"), key=str) == sorted(((k, ["none", "one", None][k % 3]) for k in range(12)), key=str)
+    pairs_ = run(windows.met_within(read().where("k = 0"), read().where("k = 0"), "k", "ts", "2 HOURS", "1 day").select("v", "b_v"), "met", "append")
+    assert sorted(pairs_) == [(a, b) for a in range(0, 12, 3) for b in range(a, 12, 3) if b - a <= 4]
+    counts = read().groupBy("k").count()
+    assert sorted(run(counts, "whole", "complete")) == [(0, 4), (1, 4), (2, 4)]
+    changes = run(counts, "changes", "update")
+    assert set(changes) >= {(0, 4), (1, 4), (2, 4)}
