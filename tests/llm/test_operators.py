@@ -262,6 +262,16 @@ def test_items_that_tie(spark):
     assert (got.n_items, got.best_item, got.similarity, got["items"]) == (3, 4, 1.0, "4,6,9")
 
 
+def test_blocks_of_items_with_ties(spark):
+    """However the items are dealt to blocks, ties keep their order and every item counts once."""
+    item = " ".join(f"b{k}" for k in range(12))
+    bench = spark.createDataFrame([(k, item) for k in (9, 4, 7, 4)], "item_id long, text string")
+    docs_ = spark.createDataFrame([(1, f"x {item} y"), (2, "other")], "doc_id long, text string")
+    for block_words in (1, 13, 24, 10**6):
+        got = decontamination.contaminated(docs_, bench, block_words=block_words).collect()
+        assert [(r.doc_id, r.n_items, r.best_item, r["items"]) for r in got] == [(1, 3, 4, "4,7,9")]
+
+
 def test_edited_copies_of_a_common_item(spark):
     item = [f"b{k}" for k in range(39)]
     edited = [w if k % 6 != 5 else f"edit{k}" for k, w in enumerate(item)]
@@ -419,6 +429,27 @@ def test_least_and_null_ids_in_files(spark, tmp_path):
     assert sorted(r.doc_id for r in got) == [-(2**63), 2**63 - 1]
 
 
+@pytest.fixture(scope="module")
+def long_rows():
+    """A text of more than a block (1 MiB), a passage of it, the whole of it again, and one more."""
+    rng = random.Random(3)
+    long = " ".join(f"v{rng.randrange(5000)}" for _ in range(200_000))
+    assert len(long) > 1 << 20
+    own = [long, "start " + " ".join(long.split()[700:900]) + " end", long, "nothing of it"]
+    return [(k, t, *[None] * 6) for k, t in enumerate(own)]
+
+
+def test_texts_longer_than_a_block(spark, long_rows, monkeypatch):
+    docs_ = spark.createDataFrame(long_rows, SCHEMA).coalesce(1)
+    test_suffix_dedup(docs_, long_rows, docs_.limit(0))
+    test_pieces_of_hot_keys(docs_, long_rows, monkeypatch, 48)
+    assert {r.doc_id: r.component_id for r in ngram_join.link(docs_).collect()} == {0: 0, 1: 1, 2: 0, 3: 3}
+    same_scores(table(lm_scoring.difference(docs_, spark.createDataFrame([(1,)], "i long"))), [r[:2] for r in long_rows], models([r[:2] for r in long_rows], {1}))
+    test_quality_rules(spark, docs_, long_rows, docs_.limit(0))
+    bench = spark.createDataFrame([(1, " ".join(long_rows[0][1].split()[150_000:150_030]))], "item_id long, text string")
+    assert {r.doc_id for r in decontamination.contaminated(docs_, bench).collect()} == {0, 2}
+
+
 def test_tables_that_a_result_does_not_read_are_removed(spark, docs, tmp_path, monkeypatch):
     from closure_engine.llm import _work
 
