@@ -20,6 +20,8 @@ from .streaming import windows
 
 #: Workloads on which every mode and baseline has a query.
 MODES_ON = ("nation_trade", "turn_chain", "order_chain", "part_follow_49", "part_cylinder")
+#: Buckets of the modes whose plans and jobs grow with their number; all other queries plan it.
+STEPS = {"cyclic": 4, "ascending": 4, "cells": 4}
 #: Workloads with text nodes, whose uniformity is measured on the length of the node.
 TEXT_NODES = ("containment", "page_folders")
 
@@ -86,7 +88,7 @@ def queries():
     for w in MODES_ON:
         build = WORKLOADS[w]
         for mode in C.MODES[1:]:
-            add(f"closure_{w}_{mode}", lambda s, d, b=build, m=mode: C.closure(kept(b(s, d)), mode=m, **(_short(b(s, d)) if m == "subdivided" else {})).pairs)
+            add(f"closure_{w}_{mode}", lambda s, d, b=build, m=mode: C.closure(kept(b(s, d)), STEPS.get(m), mode=m, **(_short(b(s, d)) if m == "subdivided" else {})).pairs)
         add(f"closure_{w}_merge", lambda s, d, b=build: C.merge_closure(kept(b(s, d)), 4))
     for w in ("order_chain", "turn_chain", "part_tree4"):
         build = WORKLOADS[w]
