@@ -47,6 +47,17 @@ def test_against_sql(spark, name):
     compare(spark, name)
 
 
+def test_arrays_in_single_precision(spark, tmp_path):
+    rows = [(0, [0.009, 0.019, -0.009]), (1, [0.5, None, 0.25]), (2, []), (3, None), (4, [None, None]), (5, [-0.018, 0.018])]
+    spark.createDataFrame(rows, "vec_id bigint, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{tmp_path}/embeddings.parquet/*.parquet'")
+    run, sql = RELATIONAL["arrays"]
+    got = run(spark, str(tmp_path)).select("vec_id", "width", "above", "total", "peak").collect()
+    assert sorted(map(tuple, got)) == sorted(con.execute(sql).fetchall())
+    assert {r.vec_id: r.total for r in got}[0] == 9 + 19 - 9
+
+
 def test_hubs_are_salted(spark):
     e = frame(spark, HUB)
     assert [r.hub for r in C._hubs(e.distinct(), 4).collect()] == [100]
