@@ -41,6 +41,24 @@ def test_modes_agree(spark, mode):
     assert pairs(C.closure(frame(spark, edges), 3, mode).pairs) == sorted(brute(edges))
 
 
+def test_core_closure(spark):
+    rng = random.Random(12)
+    dense = {(rng.randrange(40), rng.randrange(40)) for _ in range(70)} | {(100 + rng.randrange(40), 100 + rng.randrange(40)) for _ in range(70)}
+    edges = dense | {(k, k + 1) for k in range(200, 206)} | {(300, 300), (301, 302)}  # a group without a cycle, small ones
+    run = C.core_closure(frame(spark, edges), 4, block=3)
+    want = sorted(brute(edges))
+    assert pairs(run.pairs) == want
+    names = frame(spark, [(f"n{x}", f"n{y}") for x, y in edges], "string")
+    assert pairs(C.core_closure(names, 4, 1).pairs) == sorted((f"n{x}", f"n{y}") for x, y in want)
+    assert pairs(C.core_closure(frame(spark, HAND * 2)).pairs) == sorted(brute(HAND))  # too small for a core
+
+
+def test_pairs_of_a_core_are_no_frontier(spark):
+    ring = [(k, (k + 1) % 20) for k in range(20)]
+    run = C.core_closure(frame(spark, ring), 4)
+    assert run.pairs.count() == 400 and sum(r["new_pairs"] for r in run.rounds) <= 2 * C.TRIES * 20
+
+
 def test_merge_agrees(spark):
     assert pairs(C.merge_closure(frame(spark, HAND), 4)) == sorted(brute(HAND))
 
