@@ -59,6 +59,18 @@ def test_pairs_of_a_core_are_no_frontier(spark):
     assert run.pairs.count() == 400 and sum(r["new_pairs"] for r in run.rounds) <= 2 * C.TRIES * 20
 
 
+def test_dense_workloads_have_cores(spark, monkeypatch):
+    from closure_engine import queries
+
+    made = []
+    monkeypatch.setattr(C, "core_closure", lambda e, f=C.core_closure: made.append(f(e, 16)) or made[-1])
+    assert queries.CORES_ON == ("part_follow_48", "part_follow_46")
+    got = queries.queries()["closure_part_follow_48"](spark, "/root/testdata/sf0.001")
+    want = C.closure(C.kept(queries.queries()["edges_part_follow_48"](spark, "/root/testdata/sf0.001"))).pairs
+    assert pairs(got) == pairs(want)
+    assert sum(r["new_pairs"] for r in made[0].rounds) < got.count() / 2
+
+
 def test_merge_agrees(spark):
     assert pairs(C.merge_closure(frame(spark, HAND), 4)) == sorted(brute(HAND))
 
