@@ -71,6 +71,22 @@ def test_dense_workloads_have_cores(spark, monkeypatch):
     assert sum(r["new_pairs"] for r in made[0].rounds) < got.count() / 2
 
 
+def test_central_walks_in_one_task(spark, monkeypatch):
+    edges = [(str(x), str(y)) for x, y in HAND + [(k, k + 1) for k in range(20, 28)]]
+    kind = "string"
+    writes = []
+    monkeypatch.setattr(C, "kept", lambda df, f=C.kept: writes.append(1) or f(df))
+    run = C.closure(frame(spark, edges, kind), mode="central", with_distance=True)
+    assert len(writes) <= 2  # no frontier is written, of 8
+    want = C.closure(frame(spark, edges, kind), 3, with_distance=True)
+    rows = lambda r: sorted(map(tuple, r.pairs.collect()))
+    counts = lambda r: [(q["round"], q["new_pairs"]) for q in r.rounds]
+    assert rows(run) == rows(want) and counts(run) == counts(want)
+    assert rows(C.closure(frame(spark, edges, kind), mode="central", max_depth=3, with_distance=True)) == [r for r in rows(want) if r[2] <= 3]
+    monkeypatch.setattr(C, "SITE_EDGES", 0)  # what one task does not hold goes through the loop
+    assert rows(C.closure(frame(spark, edges, kind), mode="central", with_distance=True)) == rows(want)
+
+
 def test_merge_agrees(spark):
     assert pairs(C.merge_closure(frame(spark, HAND), 4)) == sorted(brute(HAND))
 
