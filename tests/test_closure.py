@@ -87,6 +87,17 @@ def test_central_walks_in_one_task(spark, monkeypatch):
     assert rows(C.closure(frame(spark, edges, kind), mode="central", with_distance=True)) == rows(want)
 
 
+def test_naive_writes_once_a_round(spark, monkeypatch):
+    edges = HAND + [(k, k + 1) for k in range(20, 26)]
+    writes = []
+    monkeypatch.setattr(C, "kept", lambda df, f=C.kept: writes.append(1) or f(df))
+    run = C.closure(frame(spark, edges), 3, "naive", with_distance=True)
+    assert len(writes) == len(run.rounds) + 2  # the relation, the edges as pairs, and each round's pairs
+    want = C.closure(frame(spark, edges), 3, with_distance=True)
+    assert sorted(map(tuple, run.pairs.collect())) == sorted(map(tuple, want.pairs.collect()))
+    assert [r["new_pairs"] for r in run.rounds] == [r["new_pairs"] for r in want.rounds]
+
+
 def test_merge_agrees(spark):
     assert pairs(C.merge_closure(frame(spark, HAND), 4)) == sorted(brute(HAND))
 
