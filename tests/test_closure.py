@@ -98,6 +98,14 @@ def test_naive_writes_once_a_round(spark, monkeypatch):
     assert [r["new_pairs"] for r in run.rounds] == [r["new_pairs"] for r in want.rounds]
 
 
+def test_rehash_moves_frontiers_only(spark):
+    edges = HAND + [(k, k + 1) for k in range(20, 31)]
+    run = C.closure(frame(spark, edges), 3, "rehash", measured=True)
+    assert pairs(run.pairs) == sorted(brute(edges))
+    # by tail for the join and by both columns for the repeats, also once frontiers were put together
+    assert len(run.rounds) > C.COMPACT + 1 and {r["exchanges"] for r in run.rounds} == {2}
+
+
 def test_merge_agrees(spark):
     assert pairs(C.merge_closure(frame(spark, HAND), 4)) == sorted(brute(HAND))
 
